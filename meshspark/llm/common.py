@@ -21,15 +21,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def _cuts(sizes) -> Iterator[tuple[int, int]]:
+def cuts_of(batch: pa.RecordBatch, text_at: int) -> Iterator[pa.RecordBatch]:
+    """The batch in slices of at most CHUNK_ROWS rows and, beyond one row, CHUNK_BYTES bytes of text."""
     start, held = 0, 0
-    for i, size in enumerate(sizes.tolist()):
+    for i, size in enumerate(pc.fill_null(pc.binary_length(batch.column(text_at)), 0).to_pylist()):
         if i > start and (i - start >= CHUNK_ROWS or held + size > CHUNK_BYTES):
-            yield start, i - start
+            yield batch.slice(start, i - start)
             start, held = i, 0
         held += size
-    if len(sizes) > start:
-        yield start, len(sizes) - start
+    if batch.num_rows > start:
+        yield batch.slice(start)
 
 
 def kernel(df: DataFrame, rows: Callable[[list, list], dict], schema: str, ids: str, text: str) -> DataFrame:
@@ -43,8 +44,7 @@ def kernel(df: DataFrame, rows: Callable[[list, list], dict], schema: str, ids:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at, n in _cuts(pc.fill_null(pc.binary_length(batch.column(1)), 0).to_numpy(zero_copy_only=False)):
-                part = batch.slice(at, n)
+            for part in cuts_of(batch, 1):
                 out = rows(part.column(0).to_pylist(), part.column(1).to_pylist())
                 yield pa.RecordBatch.from_arrays([pa.array(out[f.name], type=f.type) for f in arrow], schema=arrow)
 
