@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from meshspark.llm import language_id, quality, secret_scan, url_filter
+from meshspark.llm import language_id, packing, quality, secret_scan, token_file, url_filter
 
 QUERIES = {
     "op2_secret_scan": secret_scan.op2_secret_scan,
     "op3_language_id": language_id.op3_language_id,
     "op4_url_filter": url_filter.op4_url_filter,
+    "op5_token_file": token_file.op5_token_file,
+    "op8_packing": packing.op8_packing,
     "op9_quality": quality.op9_quality,
 }
 ORACLE_SQL = {"op4_url_filter": url_filter.ORACLE_SQL}
