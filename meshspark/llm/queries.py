@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from meshspark.llm import language_id, packing, quality, secret_scan, token_file, url_filter
+from meshspark.llm import decontaminate, language_id, packing, quality, secret_scan, token_file, url_filter
 
 QUERIES = {
+    "op10_decontaminate": decontaminate.op10_decontaminate,
     "op2_secret_scan": secret_scan.op2_secret_scan,
     "op3_language_id": language_id.op3_language_id,
     "op4_url_filter": url_filter.op4_url_filter,
