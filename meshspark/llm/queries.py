@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from meshspark.llm import decontaminate, language_id, packing, quality, secret_scan, token_file, url_filter
+from meshspark.llm import decontaminate, html_text, language_id, packing, quality, secret_scan, token_file, url_filter
 
 QUERIES = {
     "op10_decontaminate": decontaminate.op10_decontaminate,
@@ -10,6 +10,7 @@ QUERIES = {
     "op3_language_id": language_id.op3_language_id,
     "op4_url_filter": url_filter.op4_url_filter,
     "op5_token_file": token_file.op5_token_file,
+    "op6_html_text": html_text.op6_html_text,
     "op8_packing": packing.op8_packing,
     "op9_quality": quality.op9_quality,
 }
