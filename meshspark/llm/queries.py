@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from meshspark.llm import decontaminate, html_text, language_id, packing, quality, secret_scan, token_file, url_filter
+from meshspark.llm import decontaminate, html_text, jaccard_join, language_id, packing, quality, secret_scan, token_file, url_filter
 
 QUERIES = {
     "op10_decontaminate": decontaminate.op10_decontaminate,
@@ -11,6 +11,7 @@ QUERIES = {
     "op4_url_filter": url_filter.op4_url_filter,
     "op5_token_file": token_file.op5_token_file,
     "op6_html_text": html_text.op6_html_text,
+    "op7_jaccard_join": jaccard_join.op7_jaccard_join,
     "op8_packing": packing.op8_packing,
     "op9_quality": quality.op9_quality,
 }
