@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from meshspark.llm import decontaminate, html_text, jaccard_join, language_id, packing, quality, secret_scan, token_file, url_filter
+from meshspark.llm import decontaminate, html_text, jaccard_join, language_id, near_vectors, packing, quality, secret_scan, token_file, url_filter
 
 QUERIES = {
+    "op1_near_vectors": near_vectors.op1_near_vectors,
     "op10_decontaminate": decontaminate.op10_decontaminate,
     "op2_secret_scan": secret_scan.op2_secret_scan,
     "op3_language_id": language_id.op3_language_id,
