@@ -197,9 +197,9 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, percent: int = PERCENT) -> DataFrame:
     """The rows of docs whose id is their component's, once each; rows without an id or without words all stay."""
     found = similar_components(docs, id_col, text_col, words, percent).where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("__gone")).distinct()
-    left = docs.join(found, docs[id_col] == F.col("__gone"), "left_anti")
-    named = left.where(F.col(id_col).isNotNull()).dropDuplicates([id_col])
-    return named.unionByName(left.where(F.col(id_col).isNull()))
+    named = docs.where(F.col(id_col).isNotNull())
+    named = named.join(found, named[id_col] == F.col("__gone"), "left_anti").dropDuplicates([id_col])
+    return named.unionByName(docs.where(F.col(id_col).isNull()))
 
 
 def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -120,8 +120,11 @@ def redact(text: str) -> str:
     return "".join(out) + text[at:] if spans else text
 
 
-def redact_documents(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """docs with the secrets of text_col taken out; all rows and columns stay, null texts stay null."""
+def redact_documents(docs: DataFrame, text_col: str = "text", size_col: str = "n_chars") -> DataFrame:
+    """docs with the secrets of text_col taken out; all rows and columns stay, null texts stay null.
+
+    A column size_col, if there is one, gets the number of code points of texts that changed.
+    """
     want = docs.schema
 
     def run(batches):
@@ -129,8 +132,14 @@ def redact_documents(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
         for batch in batches:
             at = batch.schema.get_field_index(text_col)
-            texts = [None if t is None else redact(t) for t in batch.column(at).to_pylist()]
-            yield batch.set_column(at, batch.schema.field(at), pa.array(texts, type=batch.schema.field(at).type))
+            old = batch.column(at).to_pylist()
+            texts = [None if t is None else redact(t) for t in old]
+            batch = batch.set_column(at, batch.schema.field(at), pa.array(texts, type=batch.schema.field(at).type))
+            n = batch.schema.get_field_index(size_col)
+            if n >= 0:
+                sizes = [len(t) if t != o else s for t, o, s in zip(texts, old, batch.column(n).to_pylist())]
+                batch = batch.set_column(n, batch.schema.field(n), pa.array(sizes, type=batch.schema.field(n).type))
+            yield batch
 
     return docs.mapInArrow(run, want)
 
