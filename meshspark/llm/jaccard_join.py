@@ -7,7 +7,7 @@ blocks they must agree in one. Sets therefore meet on equal (band, block, word),
 bits gives a second lower bound, and what is left is verified on the sets.
 
 Components, not pairs, are the result, and no bucket is ever expanded into all its pairs: equal sets are one class; in a bucket
-each class is first held against the least one, and only where a bucket still holds several components are the rest held against it.
+each class is first held against the least one, and only where a bucket still holds several components are the rest held against it, by their sketches first.
 """
 
 from __future__ import annotations
@@ -21,12 +21,13 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from meshspark.llm.common import connected_components, cuts_of, kernel, table
-from meshspark.plans.runtime import drop_staged, stage
+from meshspark.plans.runtime import drop_staged, release, stage
 
 WORDS, PERCENT = 4, 85
 #: Largest over least size of a band.
 BAND_RATIO = 1.5
-SKETCH_BITS = 2048
+SKETCH_BITS = 512
+SKETCH = [f"x{i}" for i in range(SKETCH_BITS // 64)]
 #: Bits of the bitmap that screens documents for candidates: a fixed size.
 BITMAP_BITS = 1 << 23
 
@@ -110,9 +111,10 @@ def _sets(docs: DataFrame, ids: str, text: str, screen: np.ndarray, words: int)
             batch = batch.filter(pa.array(((screen[bit >> 3] >> (bit & 7)) & 1).astype(bool)))
             for part in cuts_of(batch, 1):
                 sets = [shingles(t, words) for t in part.column(1).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([parity_bits(s) for s in sets], pa.list_(pa.int64())), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], names=["id", "n", "sketch", "s"])
+                bits = np.array([parity_bits(s) for s in sets], np.int64).reshape(len(sets), len(SKETCH))
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), *[pa.array(x) for x in bits.T.copy()], pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], names=["id", "n", *SKETCH, "s"])
 
-    return docs.where(F.col(ids).isNotNull()).select(F.col(ids).alias("id"), F.col(text).cast("string").alias("t"), F.pmod(F.xxhash64(ids), F.lit(BITMAP_BITS)).alias("bit")).mapInArrow(run, f"id {kind}, n long, sketch array<long>, s array<long>")
+    return docs.where(F.col(ids).isNotNull()).select(F.col(ids).alias("id"), F.col(text).cast("string").alias("t"), F.pmod(F.xxhash64(ids), F.lit(BITMAP_BITS)).alias("bit")).mapInArrow(run, f"id {kind}, n long, {', '.join(f'{x} long' for x in SKETCH)}, s array<long>")
 
 
 def bitmap_of(ids: DataFrame, col: str) -> np.ndarray:
@@ -129,13 +131,19 @@ def bitmap_of(ids: DataFrame, col: str) -> np.ndarray:
     return out
 
 
-def _verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Those of the pairs (a, b) that are linked."""
-    sized = pairs
-    for side in ("a", "b"):
-        sized = sized.join(sets.select(F.col("id").alias(side), F.col("n").alias(f"n_{side}"), F.col("sketch").alias(f"x_{side}")), side)
-    differ = F.aggregate(F.zip_with("x_a", "x_b", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda t, x: t + x)
-    near = sized.where(f"100 * least(n_a, n_b) >= {percent} * greatest(n_a, n_b)").where(differ * (100 + percent) <= (F.col("n_a") + F.col("n_b")) * (100 - percent)).select("a", "b")
+def _may_link(percent: int) -> str:
+    """SQL over n_a, n_b and both sketches: sizes and the sketches' Hamming distance leave room for a link."""
+    differ = " + ".join(f"bit_count({x}_a ^ {x}_b)" for x in SKETCH)
+    return f"100 * least(n_a, n_b) >= {percent} * greatest(n_a, n_b) AND ({differ}) * {100 + percent} <= (n_a + n_b) * {100 - percent}"
+
+
+def _sketched(rows: DataFrame, sets: DataFrame, side: str) -> DataFrame:
+    return rows.join(sets.select(F.col("id").alias(side), F.col("n").alias(f"n_{side}"), *[F.col(x).alias(f"{x}_{side}") for x in SKETCH]), side)
+
+
+def _verify(pairs: DataFrame, sets: DataFrame, percent: int, screened: bool = False) -> DataFrame:
+    """Those of the pairs (a, b) that are linked; screened: the sketches have been compared."""
+    near = pairs if screened else _sketched(_sketched(pairs, sets, "a"), sets, "b").where(_may_link(percent)).select("a", "b")
     full = near
     for side in ("a", "b"):
         full = full.join(sets.select(F.col("id").alias(side), F.col("s").alias(f"s_{side}")), side)
@@ -166,10 +174,14 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
     seen = stage(kernel(docs, rows, f"k {kind}, n long, cls binary, keys array<long>", id_col, text_col), "sketches")
     linked = seen.where("k IS NOT NULL AND n > 0")
-    classes = linked.groupBy("cls").agg(F.min("k").alias("rep"))
+    classes = stage(linked.groupBy("cls").agg(F.min("k").alias("rep")), "classes")
     words_of = linked.join(classes, (linked["cls"] == classes["cls"]) & (linked["k"] == classes["rep"])).select("rep", F.explode("keys").alias("key"))
     in_bucket = Window.partitionBy("key")
+    slim = stage(seen.select("k", "n", "cls"), "sizes")
     met = stage(words_of.withColumn("pivot", F.min("rep").over(in_bucket)).withColumn("last", F.max("rep").over(in_bucket)).where("pivot <> last").select("key", "rep", "pivot"), "buckets")
+    drop_staged(seen)
+    release(docs.sparkSession)
+    seen = slim
 
     sets = stage(_sets(docs, id_col, text_col, bitmap_of(met, "rep"), words), "sets")
     votes = stage(met.where("rep <> pivot").groupBy(F.col("rep").alias("a"), F.col("pivot").alias("b")).agg(F.count("*").alias("n")), "votes")
@@ -180,13 +192,16 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     second = stage(first.union(_verify(more, sets, percent)), "links")
     comps = connected_components(second)
     members = stage(_marked(met.select("key", "rep"), comps, "rep"), "members")
+    drop_staged(met)
     by_comp = members.groupBy("key", "c_rep").agg(F.count("*").alias("n"))
     mixed = by_comp.groupBy("key").agg(F.count("*").alias("m"), F.max_by("c_rep", F.struct("n", "c_rep")).alias("top")).where("m > 1").select("key", "top")
-    rest = members.join(mixed, "key").where("c_rep <> top").select("key", F.col("rep").alias("a"), F.col("c_rep").alias("c_a"), "top")
-    others = members.select("key", F.col("rep").alias("b"), F.col("c_rep").alias("c_b"))
-    open_pairs = rest.join(others, "key").where("c_a <> c_b AND (c_b = top OR a < b)").select("a", "b").distinct()
+    inside = stage(members.join(mixed, "key"), "mixed")
+    rest = _sketched(inside.where("c_rep <> top").select("key", F.col("rep").alias("a"), F.col("c_rep").alias("c_a"), "top"), sets, "a")
+    others = _sketched(inside.select("key", F.col("rep").alias("b"), F.col("c_rep").alias("c_b")), sets, "b")
+    # sketches are compared in the join itself: what it gives is only what may link
+    open_pairs = rest.join(others, (rest["key"] == others["key"]) & F.expr("c_a <> c_b AND (c_b = top OR a < b)") & F.expr(_may_link(percent))).select("a", "b").distinct()
     tried = votes.select("a", "b").union(votes.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    third = stage(second.union(_verify(open_pairs.join(tried, ["a", "b"], "left_anti"), sets, percent)), "links")
+    third = stage(second.union(_verify(open_pairs.join(tried, ["a", "b"], "left_anti"), sets, percent, True)), "links")
     comps = connected_components(third)
 
     roots = _marked(classes.withColumnRenamed("rep", "a"), comps, "a").select(F.col("cls").alias("c"), F.col("c_a").alias("component_id"))
