@@ -153,7 +153,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
         return {"k": keys, "x": [features(t) for t in texts]}
 
     got = kernel(sample, rows, f"k {kind}, x array<double>", "k", "t").join(good, "k", "left").select(F.coalesce("good", F.lit(False)).alias("good"), "x").orderBy("x").toPandas()
-    x = np.array(got["x"].tolist(), dtype=float).reshape(len(got), -1)
+    x = np.array(got["x"].tolist(), dtype=float).reshape(len(got), len(features("")))
     return fit(x[got["good"].to_numpy(bool)], x)
 
 
