@@ -6,7 +6,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from meshspark.operators.search import meets
@@ -59,8 +59,8 @@ def pack_str(store: MeshStore, fanout: int = FANOUT) -> RTree:
     ranked = relabel(boxes.withColumnRenamed("pos", "at"), "cx", "elem_id").withColumn("s", F.expr(f"pos div {slab}")).drop("pos")
     ranked = ranked.withColumn("r", F.expr(f"(row_number() OVER (PARTITION BY s ORDER BY cy, elem_id) - 1) div {run}"))
     ranked = ranked.withColumn("l", F.expr(f"(row_number() OVER (PARTITION BY s, r ORDER BY cz, elem_id) - 1) div {fanout}"))
-    ids = ranked.select("s", "r", "l").distinct().withColumn("rnode", F.row_number().over(Window.orderBy("s", "r", "l")).cast("long") - 1)  # a row per leaf
-    placed = ranked.join(F.broadcast(ids), ["s", "r", "l"]).select(F.col("at").alias("pos"), "rnode")
+    ranked = stage(ranked.select(F.col("at").alias("pos"), F.expr("(s * 1048576 + r) * 1048576 + l").alias("leaf")), "slabs")
+    placed = ranked.join(_dense(ranked, "leaf"), "leaf").select("pos", "rnode")
     return _pack(mbrs(store.blocks).join(placed, "pos"), fanout)
 
 
@@ -186,7 +186,7 @@ def insert_tree(store: MeshStore, star: bool, fanout: int = FANOUT) -> RTree:
     """Quadratic-split or R*-tree, grown in scrambled order of ids: one tree a block of the store, upper levels packed over the leaves."""
     boxes = mbrs(store.blocks).withColumn("block", F.expr(f"pos div {store.block}"))
 
-    def grow(key, t: pd.DataFrame) -> pd.DataFrame:
+    def grow(key: tuple, t: pd.DataFrame) -> pd.DataFrame:
         t = t.sort_values("elem_id")
         tree = _Grown(fanout, star)
         tree.insert_all(t[MBR[:3]].to_numpy(np.int64), t[MBR[3:]].to_numpy(np.int64))
@@ -196,8 +196,13 @@ def insert_tree(store: MeshStore, star: bool, fanout: int = FANOUT) -> RTree:
         return pd.DataFrame({"pos": t["pos"].to_numpy(), "block": int(key[0]), "leaf": leaf})
 
     leaves = stage(boxes.groupBy("block").applyInPandas(grow, "pos long, block long, leaf long"), "leaves")
-    ids = leaves.select("block", "leaf").distinct().withColumn("rnode", F.row_number().over(Window.orderBy("block", "leaf")).cast("long") - 1)
-    return _pack(mbrs(store.blocks).join(leaves.join(F.broadcast(ids), ["block", "leaf"]).select("pos", "rnode"), "pos"), fanout)
+    numbered = leaves.withColumn("leaf", F.expr("block * 1048576 + leaf"))
+    return _pack(mbrs(store.blocks).join(numbered.join(_dense(numbered, "leaf"), "leaf").select("pos", "rnode"), "pos"), fanout)
+
+
+def _dense(rows: DataFrame, leaf: str) -> DataFrame:
+    """(leaf, rnode): dense numbers in order of the leaves, without a window over all of them."""
+    return relabel(rows.select(leaf).distinct().withColumn("tie", F.lit(0)), leaf, "tie").select(leaf, F.col("pos").alias("rnode"))
 
 
 def visits(tree: RTree, queries: DataFrame) -> DataFrame:
@@ -208,7 +213,7 @@ def visits(tree: RTree, queries: DataFrame) -> DataFrame:
     for level in range(tree.height - 1, -1, -1):
         nodes = tree.levels[level].select("rnode", "parent", *MBR)
         if above is None:
-            met = nodes.join(F.broadcast(q), meet)
+            met = q.join(F.broadcast(nodes), meet)  # the root alone
         else:
             met = nodes.join(above.select("qid", F.col("rnode").alias("parent")), "parent").join(q, "qid").where(meet)
         above = met.select("qid", "rnode")

@@ -21,6 +21,8 @@ from meshspark.plans.runtime import drop_staged, stage
 
 # kinds of rows that the kernel gives: answers, elements read without being one, and states that go on elsewhere
 HIT, READ, WALK, FLOOD, LOST = 0, 1, 2, 3, 4
+#: Queries that are broadcast at most, and the side of the grid cells by which more of them meet the elements.
+BROADCAST_ROWS, GRID_SIDE = 20_000, 4096
 _OUT = "qid long, kind int, pos long, elem_id long, hops long"
 
 
@@ -389,11 +391,28 @@ def curve_hits(store: MeshStore, queries: DataFrame, kind: str) -> DataFrame:
     return out.where(F.col("kind").isin(HIT, LOST)).select("qid", "elem_id", (F.col("kind") == HIT).alias("hit"))
 
 
+def box_pairs(corners: DataFrame, boxes: DataFrame) -> DataFrame:
+    """All pairs of an element and a box of `boxes` whose bounding boxes meet.
+
+    Up to BROADCAST_ROWS boxes are broadcast; more of them meet the elements by the cells of a coarse grid, each pair in the
+    cell of its common low corner.
+    """
+    if boxes.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
+        return corners.join(F.broadcast(boxes), F.expr(geom.mbr_hits_sql()))
+    left, right = corners, boxes
+    for c in "xyz":
+        low, high = (f"{f}({', '.join(f'{c}{k}' for k in range(4))})" for f in ("least", "greatest"))
+        left = left.select("*", F.explode(F.sequence(F.expr(f"{low} div {GRID_SIDE}"), F.expr(f"{high} div {GRID_SIDE}"))).alias(f"g{c}"))
+        right = right.where(f"{c}hi >= 0 AND {c}lo <= 65535").select("*", F.explode(F.sequence(F.expr(f"greatest(0, {c}lo) div {GRID_SIDE}"), F.expr(f"least(65535, {c}hi) div {GRID_SIDE}"))).alias(f"g{c}"))
+    first = " AND ".join(f"g{c} = greatest(least({', '.join(f'{c}{k}' for k in range(4))}), {c}lo) div {GRID_SIDE}" for c in "xyz")
+    return left.join(right, ["gx", "gy", "gz"]).where(geom.mbr_hits_sql()).where(first).drop("gx", "gy", "gz")
+
+
 def brute_points(corners: DataFrame, pts: DataFrame) -> DataFrame:
     """(qid, elem_id) by trying every pair; the exact baseline."""
-    return corners.join(F.broadcast(pts), F.expr(geom.contains_sql())).select("qid", "elem_id")
+    return box_pairs(corners, _as_boxes(pts)).where(geom.contains_sql(p=geom.BOX_LOW)).select("qid", "elem_id")
 
 
 def brute_boxes(corners: DataFrame, boxes: DataFrame, *keep) -> DataFrame:
     """(qid, elem_id or the columns asked for) by trying every pair: boxes of elements in the join, then the exact test."""
-    return meets(corners.join(F.broadcast(boxes), F.expr(geom.mbr_hits_sql()))).select("qid", *(keep or ("elem_id",)))
+    return meets(box_pairs(corners, boxes)).select("qid", *(keep or ("elem_id",)))
