@@ -27,6 +27,8 @@ WORDS, PERCENT = 4, 85
 #: Largest over least size of a band.
 BAND_RATIO = 1.5
 SKETCH_BITS = 512
+#: Bits of the sketch by which pairs are screened before their sets are brought together.
+SCREEN_BITS = 4096
 SKETCH = [f"x{i}" for i in range(SKETCH_BITS // 64)]
 #: Bits of the bitmap that screens documents for candidates: a fixed size.
 BITMAP_BITS = 1 << 23
@@ -95,9 +97,9 @@ def keys_of(s: np.ndarray, layout: list[tuple[int, int]], percent: int = PERCENT
     return np.concatenate(out)
 
 
-def parity_bits(s: np.ndarray) -> np.ndarray:
-    """The set's parity sketch: every shingle turns one of SKETCH_BITS bits; as 64-bit numbers."""
-    odd = np.bincount((s % np.uint64(SKETCH_BITS)).astype(np.int64), minlength=SKETCH_BITS) & 1
+def parity_bits(s: np.ndarray, bits: int = SKETCH_BITS) -> np.ndarray:
+    """The set's parity sketch: every shingle turns one of the bits; as 64-bit numbers."""
+    odd = np.bincount((s % np.uint64(bits)).astype(np.int64), minlength=bits) & 1
     return np.packbits(odd.astype(np.uint8)).view(np.int64)
 
 
@@ -112,9 +114,9 @@ def _sets(docs: DataFrame, ids: str, text: str, screen: np.ndarray, words: int)
             for part in cuts_of(batch, 1):
                 sets = [shingles(t, words) for t in part.column(1).to_pylist()]
                 bits = np.array([parity_bits(s) for s in sets], np.int64).reshape(len(sets), len(SKETCH))
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), *[pa.array(x) for x in bits.T.copy()], pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], names=["id", "n", *SKETCH, "s"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), *[pa.array(x) for x in bits.T.copy()], pa.array([parity_bits(s, SCREEN_BITS) for s in sets], pa.list_(pa.int64())), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], names=["id", "n", *SKETCH, "screen", "s"])
 
-    return docs.where(F.col(ids).isNotNull()).select(F.col(ids).alias("id"), F.col(text).cast("string").alias("t"), F.pmod(F.xxhash64(ids), F.lit(BITMAP_BITS)).alias("bit")).mapInArrow(run, f"id {kind}, n long, {', '.join(f'{x} long' for x in SKETCH)}, s array<long>")
+    return docs.where(F.col(ids).isNotNull()).select(F.col(ids).alias("id"), F.col(text).cast("string").alias("t"), F.pmod(F.xxhash64(ids), F.lit(BITMAP_BITS)).alias("bit")).mapInArrow(run, f"id {kind}, n long, {', '.join(f'{x} long' for x in SKETCH)}, screen array<long>, s array<long>")
 
 
 def bitmap_of(ids: DataFrame, col: str) -> np.ndarray:
@@ -143,7 +145,12 @@ def _sketched(rows: DataFrame, sets: DataFrame, side: str) -> DataFrame:
 
 def _verify(pairs: DataFrame, sets: DataFrame, percent: int, screened: bool = False) -> DataFrame:
     """Those of the pairs (a, b) that are linked; screened: the sketches have been compared."""
-    near = pairs if screened else _sketched(_sketched(pairs, sets, "a"), sets, "b").where(_may_link(percent)).select("a", "b")
+    near = pairs
+    if not screened:
+        for side in ("a", "b"):
+            near = near.join(sets.select(F.col("id").alias(side), F.col("n").alias(f"n_{side}"), F.col("screen").alias(f"x_{side}")), side)
+        differ = F.aggregate(F.zip_with("x_a", "x_b", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda t, x: t + x)
+        near = near.where(f"100 * least(n_a, n_b) >= {percent} * greatest(n_a, n_b)").where(differ * (100 + percent) <= (F.col("n_a") + F.col("n_b")) * (100 - percent)).select("a", "b")
     full = near
     for side in ("a", "b"):
         full = full.join(sets.select(F.col("id").alias(side), F.col("s").alias(f"s_{side}")), side)
