@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from meshspark.functions import geom, interp, snip
 from meshspark.functions.curve import morton_sql
-from meshspark.operators import cluster, metrics, pages, rtree, search, store, zgrid
+from meshspark.operators import cluster, extras, metrics, pages, rtree, search, store, zgrid
 from meshspark.plans import oracle as o
 from meshspark.plans.runtime import stage
 from meshspark.sources import derive
@@ -403,3 +403,41 @@ def events_located_hourly(spark, sf_dir):
     ev = _event_points(spark, sf_dir)
     found = search.point_query(stored(spark, sf_dir, "m_graded"), ev).join(ev.select("qid", "ts"), "qid")
     return found.groupBy(F.expr("unix_micros(CAST(ts AS TIMESTAMP)) div 3600000000").alias("hour")).agg(F.count("*").alias("events"), F.countDistinct("elem_id").alias("elements"))
+
+
+# around the methods
+
+@query("star", o.sql("m_small", "SELECT v.node_id, c.elem_id FROM corners c JOIN nodes v ON v.node_id IN (c.n0, c.n1, c.n2, c.n3) WHERE v.node_id % 7 = 0"))
+def star(spark, sf_dir):
+    m = derive.mesh(spark, sf_dir, "m_small")
+    return extras.star(m.elements, m.nodes.where("node_id % 7 = 0"))
+
+
+@query("join_points_left", o.sql("m_notch", f"SELECT p.qid, p.px, t.elem_id FROM pts p LEFT JOIN (SELECT qid, min(elem_id) AS elem_id FROM corners, pts WHERE {geom.contains_sql()} GROUP BY qid) t ON t.qid = p.qid WHERE t.qid IS NOT NULL", ("pts", points_sql("duckdb", 100))))
+def join_points(spark, sf_dir):
+    left = extras.join_points(stored(spark, sf_dir, "m_notch"), derive.points(spark, sf_dir), "left")
+    return left.where("elem_id IS NOT NULL").select("qid", "px", "elem_id")
+
+
+@query("mesh_diagnose", o.union([o.sql(m, f"SELECT '{m}' AS mesh, v - e + f - c AS euler, CAST(w AS DOUBLE) AS volume6 FROM (SELECT (SELECT count(DISTINCT v) FROM ends4) AS v, (SELECT count(*) FROM (SELECT DISTINCT least(a, b), greatest(a, b) FROM pairs6) d) AS e, (SELECT count(*) FROM (SELECT DISTINCT f0, f1, f2 FROM faces) d) AS f, count(*) AS c, sum({geom.orient_sql(*geom.CORNERS)}) AS w FROM corners) t", o.FACES, ("ends4", " UNION ALL ".join(f"SELECT n{k} AS v FROM elements" for k in range(4))), ("pairs6", " UNION ALL ".join(f"SELECT n{a} AS a, n{b} AS b FROM elements" for a in range(4) for b in range(a + 1, 4)))) for m in ("m_graded", "m_hole")]))
+def mesh_diagnose(spark, sf_dir):
+    out = None
+    for m in ("m_graded", "m_hole"):
+        d = derive.mesh(spark, sf_dir, m)
+        one = extras.diagnose(d.nodes, d.corners).select(F.lit(m).alias("mesh"), "euler", F.col("volume6").cast("double").alias("volume6"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("w_sampled")
+def w_sampled(spark, sf_dir):
+    """Mean absolute error of values from a sample of the nodes against exact interpolation, by sampling rate."""
+    s, pts = stored(spark, sf_dir, "m_ground"), derive.points(spark, sf_dir)
+    sim = s.nodes.select("node_id", F.lit(0).alias("step"), F.expr("CAST(x+2*y-z AS DOUBLE)").alias("value"))
+    exact = stage(interp.at_points(search.point_query(s, pts).join(pts, "qid"), s.blocks.drop("block", "pos", "key"), sim).select("qid", F.col("value").alias("exact")), "exact")
+    out = None
+    for rate in (2, 4, 8):
+        got = extras.sampled(pts, s.nodes, sim, rate, 16384).join(exact, "qid")
+        one = got.agg(F.count("value").alias("answered"), F.round(F.avg(F.abs(F.col("value") - F.col("exact"))), 3).alias("error")).select(F.lit(rate).alias("one_in"), "answered", "error")
+        out = one if out is None else out.unionByName(one)
+    return out
