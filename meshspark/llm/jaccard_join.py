@@ -192,21 +192,28 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
     sets = stage(_sets(docs, id_col, text_col, bitmap_of(met, "rep"), words), "sets")
     votes = stage(met.where("rep <> pivot").groupBy(F.col("rep").alias("a"), F.col("pivot").alias("b")).agg(F.count("*").alias("n")), "votes")
+    release(docs.sparkSession)
     # first the pivot that a class meets most often, then the pivots of other components, then the rest of a bucket
     first = stage(_verify(votes.groupBy("a").agg(F.max_by("b", F.struct("n", "b")).alias("b")), sets, percent), "links")
-    comps = connected_components(first)
+    comps = stage(connected_components(first), "comps")
+    release(docs.sparkSession)
     more = _marked(votes, comps, "a", "b").where("c_a <> c_b").select("a", "b")
     second = stage(first.union(_verify(more, sets, percent)), "links")
-    comps = connected_components(second)
+    comps = stage(connected_components(second), "comps")
+    release(docs.sparkSession)
     members = stage(_marked(met.select("key", "rep"), comps, "rep"), "members")
     drop_staged(met)
     by_comp = members.groupBy("key", "c_rep").agg(F.count("*").alias("n"))
     mixed = by_comp.groupBy("key").agg(F.count("*").alias("m"), F.max_by("c_rep", F.struct("n", "c_rep")).alias("top")).where("m > 1").select("key", "top")
     inside = stage(members.join(mixed, "key"), "mixed")
+    drop_staged(members)
+    release(docs.sparkSession)
     rest = _sketched(inside.where("c_rep <> top").select("key", F.col("rep").alias("a"), F.col("c_rep").alias("c_a"), "top"), sets, "a")
     others = _sketched(inside.select("key", F.col("rep").alias("b"), F.col("c_rep").alias("c_b")), sets, "b")
     # sketches are compared in the join itself: what it gives is only what may link
     open_pairs = rest.join(others, (rest["key"] == others["key"]) & F.expr("c_a <> c_b AND (c_b = top OR a < b)") & F.expr(_may_link(percent))).select("a", "b").distinct()
+    open_pairs = stage(open_pairs, "open")
+    release(docs.sparkSession)
     tried = votes.select("a", "b").union(votes.select(F.col("b").alias("a"), F.col("a").alias("b")))
     third = stage(second.union(_verify(open_pairs.join(tried, ["a", "b"], "left_anti"), sets, percent, True)), "links")
     comps = connected_components(third)
