@@ -143,14 +143,13 @@ def _sketched(rows: DataFrame, sets: DataFrame, side: str) -> DataFrame:
     return rows.join(sets.select(F.col("id").alias(side), F.col("n").alias(f"n_{side}"), *[F.col(x).alias(f"{x}_{side}") for x in SKETCH]), side)
 
 
-def _verify(pairs: DataFrame, sets: DataFrame, percent: int, screened: bool = False) -> DataFrame:
-    """Those of the pairs (a, b) that are linked; screened: the sketches have been compared."""
+def _verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Those of the pairs (a, b) that are linked: wide sketches first, sets for those that are left."""
     near = pairs
-    if not screened:
-        for side in ("a", "b"):
-            near = near.join(sets.select(F.col("id").alias(side), F.col("n").alias(f"n_{side}"), F.col("screen").alias(f"x_{side}")), side)
-        differ = F.aggregate(F.zip_with("x_a", "x_b", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda t, x: t + x)
-        near = near.where(f"100 * least(n_a, n_b) >= {percent} * greatest(n_a, n_b)").where(differ * (100 + percent) <= (F.col("n_a") + F.col("n_b")) * (100 - percent)).select("a", "b")
+    for side in ("a", "b"):
+        near = near.join(sets.select(F.col("id").alias(side), F.col("n").alias(f"n_{side}"), F.col("screen").alias(f"x_{side}")), side)
+    differ = F.aggregate(F.zip_with("x_a", "x_b", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda t, x: t + x)
+    near = near.where(f"100 * least(n_a, n_b) >= {percent} * greatest(n_a, n_b)").where(differ * (100 + percent) <= (F.col("n_a") + F.col("n_b")) * (100 - percent)).select("a", "b")
     full = near
     for side in ("a", "b"):
         full = full.join(sets.select(F.col("id").alias(side), F.col("s").alias(f"s_{side}")), side)
@@ -215,7 +214,7 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     open_pairs = stage(open_pairs, "open")
     release(docs.sparkSession)
     tried = votes.select("a", "b").union(votes.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    third = stage(second.union(_verify(open_pairs.join(tried, ["a", "b"], "left_anti"), sets, percent, True)), "links")
+    third = stage(second.union(_verify(open_pairs.join(tried, ["a", "b"], "left_anti"), sets, percent)), "links")
     comps = connected_components(third)
 
     roots = _marked(classes.withColumnRenamed("rep", "a"), comps, "a").select(F.col("cls").alias("c"), F.col("c_a").alias("component_id"))
