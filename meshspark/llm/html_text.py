@@ -1,8 +1,9 @@
 """Main text of HTML pages by line-block distribution.
 
-Markup is stripped into lines, one per block of text; parts that are boilerplate by their tag, role or class leave blank
-lines instead. Over the line lengths runs a sliding window; where its sum rises over SURGE the text surges, where it falls
-to nought it dives, and all lines between stay, short ones too. Lines that are mostly links count for nothing in the sums.
+Markup is stripped into lines, one per block of text; parts that are boilerplate by their tag, role or class leave
+blank lines. Over the line lengths runs a sliding window, on
+every page: a run of lines ends where its sum dives to nought, and a run in which the sum surges over SURGE stays, with its
+short lines too. Lines that are mostly links count for nothing in the sums.
 """
 
 from __future__ import annotations
@@ -15,7 +16,7 @@ from pyspark.sql import functions as F
 
 from meshspark.llm.common import kernel, table
 
-#: Lines in the sliding window, the sum from which text surges, and blank lines that a dropped part leaves.
+#: Lines in the sliding window (and blank lines that a dropped part leaves), and the sum from which text surges.
 SPAN, SURGE = 3, 60
 #: Share of characters in links over which a line counts as a menu entry.
 LINK_SHARE = 0.6
@@ -24,7 +25,6 @@ DROPPED = frozenset("nav header footer aside form script style noscript template
 RAW = frozenset("script style noscript template textarea title iframe svg".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark nobr q ruby rp rt s samp small span strike strong sub sup time tt u var wbr".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-OWN_TEXT = frozenset(("article", "main"))
 BOILERPLATE = frozenset("ad ads advert adverts advertisement advertising sponsor sponsored promo promotion banner sidebar side-bar menu nav navbar navigation breadcrumb breadcrumbs footer header masthead cookie cookies consent notice gdpr newsletter subscribe signup login comment comments disqus respond replies related recommended share sharing social widget popup modal overlay toolbar pagination pager copyright".split())
 ROLES = frozenset("navigation banner contentinfo complementary search form alert dialog menu menubar toolbar".split())
 
@@ -38,7 +38,7 @@ _IMPLIED = {"p": frozenset("p address article aside blockquote div dl fieldset f
 def is_boilerplate(tag: str, attrs: str) -> bool:
     if tag in DROPPED:
         return True
-    if not attrs or tag in ("html", "body") or tag in OWN_TEXT:
+    if not attrs or tag in ("html", "body"):
         return False
     for name, a, b, c in _ATTR.findall(attrs):
         name, value = name.lower(), (a or b or c).lower()
@@ -53,28 +53,27 @@ def is_boilerplate(tag: str, attrs: str) -> bool:
     return False
 
 
-def lines_of(page: str) -> list[tuple[str, int, bool]]:
-    """(text, characters in links, inside article or main) of every block; a dropped part is SPAN blank lines."""
-    out: list[tuple[str, int, bool]] = []
+def lines_of(page: str) -> list[tuple[str, int]]:
+    """(text, characters in links) of every block; a dropped part is SPAN blank lines."""
+    out: list[tuple[str, int]] = []
     held: list[str] = []
     stack: list[tuple[str, bool]] = []  # open elements, and whether each is where dropping began
-    dropping = links = own = 0
+    dropping = links = 0
     in_link = False
 
     def flush() -> None:
         nonlocal links
         text = " ".join(html.unescape("".join(held)).split()) if held else ""
         if text:
-            out.append((text, links, own > 0))
+            out.append((text, links))
         held.clear()
         links = 0
 
     def close(upto: int) -> None:
-        nonlocal dropping, own, in_link
+        nonlocal dropping, in_link
         while len(stack) > upto:
             name, began = stack.pop()
             dropping -= began
-            own -= name in OWN_TEXT
             in_link = in_link and name != "a"
 
     at, end = 0, len(page)
@@ -107,60 +106,45 @@ def lines_of(page: str) -> list[tuple[str, int, bool]]:
             continue
         if stack and tag in _IMPLIED.get(stack[-1][0], ()):
             close(len(stack) - 1)
-        if tag in OWN_TEXT and dropping and not any(n in OWN_TEXT for n, _ in stack):
-            close(next(i for i, s in enumerate(stack) if s[1]))  # the part before was never closed
         began = not dropping and is_boilerplate(tag, m[3])
         if began:
             flush()
-            out.extend([("", 0, False)] * SPAN)
+            out.extend([("", 0)] * SPAN)
         if tag in RAW:
             stop = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
             at = stop.end() if stop else end
             continue
         stack.append((tag, began))
         dropping += began
-        own += tag in OWN_TEXT
         in_link = in_link or tag == "a"
     flush()
     return out
 
 
-def between(lines: list[tuple[str, int, bool]], span: int = SPAN, surge: int = SURGE) -> list[str]:
-    """The lines from surge to dive; where a page has article or main elements with text, these tags are the two points.
+def between(lines: list[tuple[str, int]], span: int = SPAN, surge: int = SURGE) -> list[str]:
+    """The runs of lines, first to last with text of its own, that a dive of the window ends and a surge is in.
 
     If the window never reaches the surge, the run of lines with the most text is all there is to keep.
     """
-    if any(own and text for text, _, own in lines):
-        return [text for text, _, own in lines if own and text]
-    size = [0 if links > LINK_SHARE * len(text) else len(text) for text, links, _ in lines]
+    size = [0 if links > LINK_SHARE * len(text) else len(text) for text, links in lines]
     n = len(size)
     total = [0]
     for x in size:
         total.append(total[-1] + x)
     window = [total[min(n, i + span)] - total[i] for i in range(n)]
-    keep: list[str] = []
+    runs: list[tuple[int, int]] = []
     i = 0
     while i < n:
-        if window[i] < surge or not size[i]:
+        if not size[i]:
             i += 1
             continue
-        start = i
-        while start and size[start - 1]:  # short lines just before the surge, such as headings
-            start -= 1
         stop = i
         while stop < n and window[stop]:
             stop += 1
-        keep += [text for (text, _, _), x in zip(lines[start:stop], size[start:stop]) if x]
+        runs.append((i, stop))
         i = stop
-    if keep or not total[-1]:
-        return keep
-    runs: list[list[int]] = [[]]
-    for i, x in enumerate(size):
-        if x:
-            runs[-1].append(i)
-        elif runs[-1]:
-            runs.append([])
-    return [lines[i][0] for i in max(runs, key=lambda r: sum(size[i] for i in r))]
+    kept = [r for r in runs if max(window[r[0] : r[1]]) >= surge] or [max(runs, key=lambda r: total[r[1]] - total[r[0]])] if runs else []
+    return [text for start, stop in kept for (text, _), x in zip(lines[start:stop], size[start:stop]) if x]
 
 
 def main_text(page: str | None) -> str:
