@@ -1,9 +1,9 @@
 """Main text of HTML pages by line-block distribution.
 
-Markup is stripped into lines, one per block of text; parts that are boilerplate by their tag, role or class leave
-blank lines. Over the line lengths runs a sliding window, on
-every page: a run of lines ends where its sum dives to nought, and a run in which the sum surges over SURGE stays, with its
-short lines too. Lines that are mostly links count for nothing in the sums.
+Markup is stripped into lines, one per block of text; parts that are boilerplate by their tag, role or class go. Where such a part
+stood between containers it leaves blank lines, inside of one it leaves nothing. Over the line lengths runs a sliding window, on
+every page: a run of lines ends where its sum dives to nought, and a run in which the sum surges over SURGE stays with all its
+lines, short ones too. Lines that are mostly links count for nothing in the sums.
 """
 
 from __future__ import annotations
@@ -25,6 +25,8 @@ DROPPED = frozenset("nav header footer aside form script style noscript template
 RAW = frozenset("script style noscript template textarea title iframe svg".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark nobr q ruby rp rt s samp small span strike strong sub sup time tt u var wbr".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
+# elements that hold one passage each: what is around them is the container of their text
+PASSAGE = frozenset("p h1 h2 h3 h4 h5 h6 hgroup li dt dd ul ol dl blockquote pre address figure figcaption center".split()) | INLINE
 BOILERPLATE = frozenset("ad ads advert adverts advertisement advertising sponsor sponsored promo promotion banner sidebar side-bar menu nav navbar navigation breadcrumb breadcrumbs footer header masthead cookie cookies consent notice gdpr newsletter subscribe signup login comment comments disqus respond replies related recommended share sharing social widget popup modal overlay toolbar pagination pager copyright".split())
 ROLES = frozenset("navigation banner contentinfo complementary search form alert dialog menu menubar toolbar".split())
 
@@ -54,25 +56,29 @@ def is_boilerplate(tag: str, attrs: str) -> bool:
 
 
 def lines_of(page: str) -> list[tuple[str, int]]:
-    """(text, characters in links) of every block; a dropped part is SPAN blank lines."""
-    out: list[tuple[str, int]] = []
+    """(text, characters in links) of every block, and SPAN blank lines for a part dropped between containers.
+
+    A part dropped inside an open container leaves no blank lines; inside html or body, or outside of all, that holds
+    only where the texts on both sides stand in it directly. Scripts and the like are nothing that a page shows, and leave none.
+    """
+    out: list[tuple[str, int, int]] = []  # with the number of the container, for a gap with -1 as its links
     held: list[str] = []
-    stack: list[tuple[str, bool]] = []  # open elements, and whether each is where dropping began
-    dropping = links = 0
+    stack: list[tuple[str, bool, int]] = []  # open elements, whether each is where dropping began, container of their text
+    dropping = links = opened = 0
     in_link = False
 
     def flush() -> None:
         nonlocal links
         text = " ".join(html.unescape("".join(held)).split()) if held else ""
         if text:
-            out.append((text, links))
+            out.append((text, links, stack[-1][2] if stack else 0))
         held.clear()
         links = 0
 
     def close(upto: int) -> None:
         nonlocal dropping, in_link
         while len(stack) > upto:
-            name, began = stack.pop()
+            name, began, _ = stack.pop()
             dropping -= began
             in_link = in_link and name != "a"
 
@@ -109,16 +115,28 @@ def lines_of(page: str) -> list[tuple[str, int]]:
         began = not dropping and is_boilerplate(tag, m[3])
         if began:
             flush()
-            out.extend([("", 0)] * SPAN)
+            if tag not in RAW and all(name in ("html", "body") for name, _, _ in stack):
+                out.append(("", -1, stack[-1][2] if stack else 0))
         if tag in RAW:
             stop = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
             at = stop.end() if stop else end
             continue
-        stack.append((tag, began))
+        opened += 1
+        stack.append((tag, began, (stack[-1][2] if stack else 0) if tag in PASSAGE else opened))
         dropping += began
         in_link = in_link or tag == "a"
     flush()
-    return out
+    lines: list[tuple[str, int]] = []
+    last = gap = None  # containers of the line before, and of the gap since it
+    for text, n, container in out:
+        if n < 0:
+            gap = container
+            continue
+        if gap is not None and not last == gap == container:
+            lines += [("", 0)] * SPAN
+        lines.append((text, n))
+        last, gap = container, None
+    return lines
 
 
 def between(lines: list[tuple[str, int]], span: int = SPAN, surge: int = SURGE) -> list[str]:
@@ -144,7 +162,7 @@ def between(lines: list[tuple[str, int]], span: int = SPAN, surge: int = SURGE)
         runs.append((i, stop))
         i = stop
     kept = [r for r in runs if max(window[r[0] : r[1]]) >= surge] or [max(runs, key=lambda r: total[r[1]] - total[r[0]])] if runs else []
-    return [text for start, stop in kept for (text, _), x in zip(lines[start:stop], size[start:stop]) if x]
+    return [text for start, stop in kept for text, _ in lines[start:stop] if text]
 
 
 def main_text(page: str | None) -> str:

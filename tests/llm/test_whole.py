@@ -12,3 +12,12 @@ def test_windows_decide_on_pages_with_article():
     assert html_text.main_text(f"<p>{LONG}</p><article class=promo>{story}</article>") == LONG
     # a bare tag decides nothing: without a surge in it, the article's short line beyond a dive goes
     assert html_text.main_text(f"<body><div>{LONG}</div><nav>menu</nav><article>Short.</article></body>") == LONG
+
+
+def test_parts_dropped_inside_a_container_do_not_end_a_run():
+    page = "<div><h1>Short title</h1><div class=ad>buy</div><p>{}</p><div class=ad>buy</div><p>A short closing line.</p></div>"
+    for p in (page, page.replace("div>", "body>", 1)[:-6] + "</body>"):
+        assert html_text.main_text(p.format(LONG)) == f"Short title {LONG} A short closing line."
+    assert html_text.main_text(f"<div><p>{LONG}</p><p><a href=1>all link</a></p><p>end.</p></div>") == f"{LONG} all link end."
+    # between containers a dropped part still ends it
+    assert html_text.main_text(f"<div>Site</div><nav>menu</nav><div>{LONG}</div><footer>f</footer><div>Small print</div>") == LONG
