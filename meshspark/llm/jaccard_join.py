@@ -120,15 +120,13 @@ def _sets(docs: DataFrame, ids: str, text: str, screen: np.ndarray, words: int)
 
 
 def bitmap_of(ids: DataFrame, col: str) -> np.ndarray:
-    bit = F.pmod(F.xxhash64(col), F.lit(BITMAP_BITS))
+    bit = F.pmod(F.xxhash64(col), F.lit(BITMAP_BITS)) + 1  # Spark's buckets are whole for numbers from 1 on; 0 has one by itself
     out = np.zeros(BITMAP_BITS // 8, np.uint8)
     each = 4096
     for r in ids.select(bit.alias("b")).groupBy(F.bitmap_bucket_number("b").alias("at")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("b")).alias("bits")).collect():
-        # bucket numbers start at 1 for the numbers 1 to 32768; 0 is in bucket 0 by itself
         raw = np.frombuffer(r["bits"], np.uint8)
-        first = (r["at"] - 1) * 8 * each + 1
+        first = (r["at"] - 1) * 8 * each
         on = first + np.flatnonzero(np.unpackbits(raw, bitorder="little"))
-        on = on[(on >= 0) & (on < BITMAP_BITS)]
         np.bitwise_or.at(out, on >> 3, (1 << (on & 7)).astype(np.uint8))
     return out
 

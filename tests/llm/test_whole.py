@@ -1,6 +1,8 @@
 """Cases in which an operator once did less than its whole job."""
 
-from meshspark.llm import html_text
+from pyspark.sql import functions as F
+
+from meshspark.llm import html_text, jaccard_join
 
 LONG = ("long text " * 30).strip()
 
@@ -21,3 +23,14 @@ def test_parts_dropped_inside_a_container_do_not_end_a_run():
     assert html_text.main_text(f"<div><p>{LONG}</p><p><a href=1>all link</a></p><p>end.</p></div>") == f"{LONG} all link end."
     # between containers a dropped part still ends it
     assert html_text.main_text(f"<div>Site</div><nav>menu</nav><div>{LONG}</div><footer>f</footer><div>Small print</div>") == LONG
+
+
+def test_document_on_the_first_bit_of_the_screen_is_linked(spark):
+    bit = F.pmod(F.xxhash64("id"), F.lit(jaccard_join.BITMAP_BITS))
+    first, last = (spark.range(1 << 27).where(bit == b).first()["id"] for b in (0, jaccard_join.BITMAP_BITS - 1))
+    screen = jaccard_join.bitmap_of(spark.createDataFrame([(first,), (last,)], "id long"), "id")
+    assert screen[0] == 1 and screen[-1] == 128 and not screen[1:-1].any()
+    words = [f"w{i}" for i in range(200)]
+    texts = [(first, " ".join(words)), (last, " ".join(words + ["more"])), (7, " ".join(words[::-1]))]
+    got = {r["doc_id"]: r["component_id"] for r in jaccard_join.similar_components(spark.createDataFrame(texts, "doc_id long, text string")).collect()}
+    assert got == {first: min(first, last), last: min(first, last), 7: 7}
