@@ -1,14 +1,18 @@
 """Benchmark decontamination by template canonicalisation.
 
 Words become tokens: literals (lower-cased, outer punctuation off) or typed slots for numbers, names (capitalised words inside a
-sentence) and units after numbers. Windows of WINDOW tokens of benchmark items and of documents meet in a join on a hash; an
-alignment of an item in a document counts where the slots of its windows are filled consistently (one value for one
-value), so questions with other numbers or names are caught too, and chance mixtures are not.
+sentence) and units after numbers. Windows of WINDOW tokens of benchmark items and of documents meet in a join on a hash, read token
+by token and with runs of names as one name. The windows of an item in a document are chained in order, over all shifts; the value
+that most windows give to a value of the item is its own, and windows with another one count for nothing. So questions
+with other numbers or names, and with words put in between, are caught too.
 """
 
 from __future__ import annotations
 
+import heapq
 import re
+from bisect import bisect_right
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -71,29 +75,39 @@ def canonical(text: str) -> tuple[np.ndarray, np.ndarray, list[str]]:
     return token, at, words
 
 
-def windows(text: str | None, screen: np.ndarray | None = None) -> tuple[list[int], list[int], list[list[str]], int]:
-    """(hash, position, slot values) of the windows, and the number of tokens. Shorter texts are one window.
+def windows(text: str | None, screen: np.ndarray | None = None) -> tuple[list[int], list[list[int]], list[list[str]], int]:
+    """(hash, ends of elements, slot values) of the windows, and the number of tokens.
 
-    screen: a bitmap; windows holding a literal whose bit isn't set are left out.
+    A window is WINDOW elements, or all where there are fewer; the ends are its first token and the token after each element. Elements
+    are tokens, and once more with runs of names as one, in the windows that hold a run. screen: a bitmap; windows
+    holding a literal whose bit isn't set are left out.
     """
     token, at, words = canonical(text or "")
     n = len(token)
+    hashes: list[int] = []
+    ends: list[list[int]] = []
+    slots: list[list[str]] = []
     if not n:
-        return [], [], [], 0
-    width = min(WINDOW, n)
-    if screen is None:
-        starts = np.arange(n - width + 1)
-    else:
-        bit = (token % BITMAP_BITS).astype(np.int64)
-        ok = (token <= UNIT) | ((screen[bit >> 3] >> (bit & 7)) & 1).astype(bool)
-        run = np.cumsum(np.append(0, ok))
-        starts = np.flatnonzero(run[width:] - run[:-width] == width)
-    hashes, slots = [], []
-    for s in starts.tolist():
-        part = token[s : s + width]
-        hashes.append(xxhash.xxh3_64_intdigest(part.tobytes()) - (1 << 63))
-        slots.append([words[at[s + j]].strip(_EDGE).lower() for j in np.flatnonzero(part <= UNIT).tolist()])
-    return hashes, starts.tolist(), slots, n
+        return hashes, ends, slots, 0
+    first = np.append(True, (token[1:] != NAME) | (token[:-1] != NAME))
+    for bounds in (np.arange(n + 1),) if first.all() else (np.arange(n + 1), np.append(np.flatnonzero(first), n)):
+        kinds, runs = token[bounds[:-1]], np.cumsum(np.append(0, np.diff(bounds) > 1))
+        m = len(kinds)
+        width = min(WINDOW, m)
+        ok = np.ones(m, bool)
+        if screen is not None:
+            bit = kinds % BITMAP_BITS
+            ok = (kinds <= UNIT) | ((screen[bit >> 3] >> (bit & 7)) & 1).astype(bool)
+        good = np.cumsum(np.append(0, ok))
+        take = good[width:] - good[:-width] == width
+        if m < n:
+            take &= runs[width:] > runs[:-width]
+        for s in np.flatnonzero(take).tolist():
+            part, edge = kinds[s : s + width], bounds[s : s + width + 1].tolist()
+            hashes.append(xxhash.xxh3_64_intdigest(part.tobytes()) - (1 << 63))
+            ends.append(edge)
+            slots.append([" ".join(words[at[i]].strip(_EDGE).lower() for i in range(edge[j], edge[j + 1])) for j in np.flatnonzero(part <= UNIT).tolist()])
+    return hashes, ends, slots, n
 
 
 def _explode(df: DataFrame, id_col: str, text_col: str, screen: np.ndarray | None) -> DataFrame:
@@ -104,12 +118,77 @@ def _explode(df: DataFrame, id_col: str, text_col: str, screen: np.ndarray | Non
             for part in cuts_of(batch, 1):
                 cols: list[list] = [[], [], [], [], []]
                 for key, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
-                    h, p, s, n = windows(text, screen)
-                    for c, v in zip(cols, ([key] * len(h), h, p, s, [n] * len(h))):
+                    h, e, s, n = windows(text, screen)
+                    for c, v in zip(cols, ([key] * len(h), h, e, s, [n] * len(h))):
                         c += v
-                yield pa.RecordBatch.from_arrays([pa.array(cols[0], part.schema.field(0).type), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.int64()), pa.array(cols[3], pa.list_(pa.string())), pa.array(cols[4], pa.int64())], names=["k", "h", "pos", "slots", "n"])
-
-    return df.select(F.col(id_col).alias("k"), F.col(text_col).cast("string").alias("t")).where("t IS NOT NULL").mapInArrow(run, f"k {kind}, h long, pos long, slots array<string>, n long")
+                yield pa.RecordBatch.from_arrays([pa.array(cols[0], part.schema.field(0).type), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.list_(pa.int32())), pa.array(cols[3], pa.list_(pa.string())), pa.array(cols[4], pa.int64())], names=["k", "h", "ends", "slots", "n"])
+
+    return df.select(F.col(id_col).alias("k"), F.col(text_col).cast("string").alias("t")).where("t IS NOT NULL").mapInArrow(run, f"k {kind}, h long, ends array<int>, slots array<string>, n long")
+
+
+Met = tuple[tuple[int, ...], tuple[int, ...], tuple[tuple[str, str], ...]]  # ends in the item, in the document, (value of the item, of the document)
+
+
+def chain(met: list[Met]) -> tuple[int, list[Met]]:
+    """The most tokens of the item that elements of the windows cover in order in both texts, and the windows of these elements."""
+    of: dict[tuple[int, int, int, int], Met] = {}
+    for m in met:
+        for i in range(len(m[0]) - 1):
+            of.setdefault((m[1][i], m[1][i + 1], m[0][i], m[0][i + 1]), m)
+    todo = sorted(of)
+    # staircase of chains that end before the element at hand in the document: ends in the item rise, and so do tokens covered
+    ends, best, last = [0], [0], [None]
+    waiting: list[tuple[int, int, int, tuple]] = []  # end in the document, end in the item, covered, element
+    before: dict[tuple, tuple | None] = {}
+    for e in todo:
+        while waiting and waiting[0][0] <= e[0]:
+            _, end, covered, element = heapq.heappop(waiting)
+            i = bisect_right(ends, end)
+            if best[i - 1] >= covered:
+                continue
+            j = i
+            while j < len(ends) and best[j] <= covered:
+                j += 1
+            i -= ends[i - 1] == end
+            ends[i:j], best[i:j], last[i:j] = [end], [covered], [element]
+        i = bisect_right(ends, e[2]) - 1
+        before[e] = last[i]
+        heapq.heappush(waiting, (e[1], e[3], best[i] + e[3] - e[2], e))
+    top = max(waiting, key=lambda w: w[2], default=(0, 0, 0, None))
+    covered, e = (top[2], top[3]) if top[2] >= best[-1] else (best[-1], last[-1])
+    used: dict[int, Met] = {}
+    while e is not None:
+        used[id(of[e])] = of[e]
+        e = before[e]
+    return covered, list(used.values())
+
+
+def alignment(met: list[Met]) -> tuple[int, bool]:
+    """(tokens of the item covered, whether all slots have the same values) by the best chain of windows filled consistently.
+
+    The slots of one chain are held together: of the values that its windows give to a value of the item the one in most windows
+    is right, the same value first among equals, and windows with another one are void. While a chain of the windows not yet
+    tried could cover more, as where a document has an item twice with other values, it is tried too.
+    """
+    met, found = list(dict.fromkeys(met)), (0, False)
+    while met:
+        upto, used = chain(met)
+        if upto <= found[0]:
+            break
+        lanes = {u[1][0] - u[0][0] for u in used}
+        low, high = min(u[1][0] for u in used), max(u[1][-1] for u in used)
+        tried = [m for m in met if m[1][0] - m[0][0] in lanes and low <= m[1][0] and m[1][-1] <= high]
+        votes: dict[str, Counter] = {}
+        for m in tried:
+            for a, b in set(m[2]):
+                votes.setdefault(a, Counter())[b] += 1
+        right = {a: max(c, key=lambda b: (c[b], a == b)) for a, c in votes.items()}
+        fair = [m for m in tried if all(right[a] == b for a, b in m[2])]
+        covered = upto if len(fair) == len(tried) else chain(fair)[0]
+        found = max(found, (covered, all(a == b for m in tried for a, b in m[2])))
+        gone = set(map(id, tried))
+        met = [m for m in met if id(m) not in gone]
+    return found
 
 
 def benchmark_bitmap(bench: DataFrame, text_col: str) -> np.ndarray:
@@ -133,21 +212,26 @@ def benchmark_bitmap(bench: DataFrame, text_col: str) -> np.ndarray:
 def leaks(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", min_share: float = MIN_SHARE, min_run: int = MIN_RUN) -> DataFrame:
     """One row per leaked (document, item): doc, item, covered (tokens of the item), item_tokens, share, exact (same slot values).
 
-    Null and empty texts leak nothing; an item without words is never found; items of fewer than WINDOW words are
-    one window, found only in documents of exactly such a length or not at all. Rows that repeat an id count as one
-    document. Documents whose id is null are not reported.
+    Covered tokens are united over all shifts of an item in a document, in order. Null and empty texts leak nothing; an item
+    without words is never found; items of fewer than WINDOW words are one window, found only in documents of exactly such
+    a length or not at all. Rows that repeat an id count as one document. Documents whose id is null are not reported.
     """
     screen = benchmark_bitmap(bench, item_text_col)
-    of_items = _explode(bench, item_col, item_text_col, None).select(F.col("k").alias("item"), "h", F.col("pos").alias("item_pos"), F.col("slots").alias("item_slots"), F.col("n").alias("item_tokens"))
-    of_docs = _explode(docs.where(F.col(id_col).isNotNull()), id_col, text_col, screen).select(F.col("k").alias("doc"), "h", "pos", "slots")
+    of_items = _explode(bench, item_col, item_text_col, None).select(F.col("k").alias("item"), "h", F.col("ends").alias("item_ends"), F.col("slots").alias("item_slots"), F.col("n").alias("item_tokens"))
+    of_docs = _explode(docs.where(F.col(id_col).isNotNull()), id_col, text_col, screen).select(F.col("k").alias("doc"), "h", "ends", "slots")
     # one row per document, window and place; the items' side has a row per window of the benchmark
-    met = of_docs.join(of_items, "h").withColumn("diag", F.col("pos") - F.col("item_pos"))
-    pairs = F.transform(F.arrays_zip("item_slots", "slots"), lambda s: F.struct(s["item_slots"].alias("a"), s["slots"].alias("b")))
-    lined = met.groupBy("doc", "item", "diag").agg(F.max("item_tokens").alias("item_tokens"), F.collect_set("item_pos").alias("at"), F.array_distinct(F.flatten(F.collect_set(pairs))).alias("slots"))
-    one = lambda side: F.size(F.array_distinct(F.transform("slots", lambda s: s[side]))) == F.size("slots")
-    fair = lined.where(one("a") & one("b")).withColumn("exact", F.forall("slots", lambda s: s["a"] == s["b"]))
-    covered = F.array_distinct(F.flatten(F.transform("at", lambda p: F.sequence(p, F.least(p + WINDOW, F.col("item_tokens")) - 1))))
-    found = fair.withColumn("covered", F.size(covered)).groupBy("doc", "item").agg(F.max("covered").cast("long").alias("covered"), F.max("item_tokens").alias("item_tokens"), F.max("exact").alias("exact"))
+    met = of_docs.join(of_items, "h").groupBy("doc", "item").agg(F.max("item_tokens").alias("item_tokens"), F.collect_list(F.struct("item_ends", "ends", "item_slots", "slots")).alias("met"))
+    kinds = [f"{c} {met.schema[c].dataType.simpleString()}" for c in ("doc", "item")]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                row = batch.slice(i, 1)
+                rows = [(tuple(m["item_ends"]), tuple(m["ends"]), tuple(zip(m["item_slots"], m["slots"]))) for m in row.column(3)[0].as_py()]
+                covered, exact = alignment(rows)
+                yield pa.RecordBatch.from_arrays([row.column(0), row.column(1), pa.array([covered], pa.int64()), row.column(2), pa.array([exact])], names=["doc", "item", "covered", "item_tokens", "exact"])
+
+    found = met.mapInArrow(run, f"{', '.join(kinds)}, covered long, item_tokens long, exact boolean")
     return found.withColumn("share", F.col("covered") / F.col("item_tokens")).where((F.col("share") >= min_share) | (F.col("covered") >= min_run))
 
 

@@ -2,7 +2,7 @@
 
 from pyspark.sql import functions as F
 
-from meshspark.llm import html_text, jaccard_join
+from meshspark.llm import decontaminate, html_text, jaccard_join
 
 LONG = ("long text " * 30).strip()
 
@@ -34,3 +34,34 @@ def test_document_on_the_first_bit_of_the_screen_is_linked(spark):
     texts = [(first, " ".join(words)), (last, " ".join(words + ["more"])), (7, " ".join(words[::-1]))]
     got = {r["doc_id"]: r["component_id"] for r in jaccard_join.similar_components(spark.createDataFrame(texts, "doc_id long, text string")).collect()}
     assert got == {first: min(first, last), last: min(first, last), 7: 7}
+
+
+def leaked(spark, item, text):
+    bench = spark.createDataFrame([(1, item)], "item_id long, text string")
+    found = decontaminate.leaks(spark.createDataFrame([(1, text)], "doc_id long, text string"), bench).collect()
+    return (found[0]["covered"], found[0]["item_tokens"], found[0]["exact"]) if found else None
+
+
+def test_covered_tokens_are_united_over_shifts(spark):
+    words = [f"word{chr(97 + i // 20)}{chr(97 + i % 20)}" for i in range(40)]
+    split = " ".join([*words[:13], "really", *words[13:26], "indeed", *words[26:]])
+    assert leaked(spark, " ".join(words), f"before {split} after") == (40, 40, True)
+    back = " ".join([*words[26:], *words[13:26], *words[:13]])  # not in order
+    assert leaked(spark, " ".join(words), back) is None
+
+
+def test_runs_of_names_are_one_name(spark):
+    item = "the train from Springfield to the old harbour leaves with all the people who live near Springfield on market days"
+    assert leaked(spark, item, "so " + item.replace("Springfield", "New York") + " then") == (20, 20, False)
+    assert leaked(spark, item.replace("Springfield", "New York"), item) == (22, 22, False)
+
+
+def test_a_slot_conflict_voids_its_own_windows_only(spark):
+    words = [f"word{chr(97 + i // 20)}{chr(97 + i % 20)}" for i in range(60)]
+    words[20] = words[40] = "12"
+    other = [*words[:40], "15", *words[41:]]
+    assert leaked(spark, " ".join(words), " ".join(other)) == (59, 60, False)
+    fruit = "if somebody has 2 apples and 3 pears then how many fruits are there in all of the baskets"
+    assert leaked(spark, fruit, fruit.replace("2", "5").replace("3", "5")) == (19, 19, False)
+    twice = fruit.replace("2", "7") + " or " + fruit.replace("2", "8")
+    assert leaked(spark, fruit, twice) == (19, 19, False)
