@@ -36,7 +36,8 @@ NUMBER, NAME, UNIT = 1, 2, 3  # slots, as token numbers
 
 _NUMBER = re.compile(r"[+\-]?[$€£]?\d[\d.,:/]*(?:%|[a-z]{1,2})?")
 _EDGE = "".join(map(chr, range(33, 48))) + ":;<=>?@[\\]^_`{|}~“”‘’«»…–—¿¡"
-_memory: dict[str, tuple[int, bool, bool, bool]] = {}
+_memory: dict[str, int] = {}  # word -> its place in the two arrays
+_known = [np.zeros(1024, np.int64), np.zeros((1024, 3), bool)]
 
 
 def token_of(word: str) -> tuple[int, bool, bool, bool]:
@@ -61,10 +62,14 @@ def canonical(text: str) -> tuple[np.ndarray, np.ndarray, list[str]]:
     found = list(map(_memory.get, words))
     if None in found:
         for w in {w for w, f in zip(words, found) if f is None}:
-            _memory[w] = token_of(w)
+            i = len(_memory)
+            if i == len(_known[0]):
+                _known[:] = [np.concatenate([x, np.zeros_like(x)]) for x in _known]
+            _known[0][i], *_known[1][i] = token_of(w)
+            _memory[w] = i
         found = list(map(_memory.__getitem__, words))
-    token, capital, ends, unit = (np.array(x) for x in zip(*found))
-    token = token.astype(np.int64)
+    place = np.array(found)
+    token, (capital, ends, unit) = _known[0][place], _known[1][place].T
     at = np.flatnonzero(token)
     token, capital, ends, unit = token[at], capital[at], ends[at], unit[at]
     if not len(at):
@@ -75,12 +80,18 @@ def canonical(text: str) -> tuple[np.ndarray, np.ndarray, list[str]]:
     return token, at, words
 
 
-def windows(text: str | None, screen: np.ndarray | None = None) -> tuple[list[int], list[list[int]], list[list[str]], int]:
+def joined_names(token: np.ndarray) -> np.ndarray:
+    """Which tokens begin an element where runs of names are one."""
+    return np.append(True, (token[1:] != NAME) | (token[:-1] != NAME))[: len(token)]
+
+
+def windows(text: str | None, screen: np.ndarray | None = None, widths: tuple[int, ...] = ()) -> tuple[list[int], list[list[int]], list[list[str]], int]:
     """(hash, ends of elements, slot values) of the windows, and the number of tokens.
 
     A window is WINDOW elements, or all where there are fewer; the ends are its first token and the token after each element. Elements
-    are tokens, and once more with runs of names as one, in the windows that hold a run. screen: a bitmap; windows
-    holding a literal whose bit isn't set are left out.
+    are tokens, and once more with runs of names as one, in the windows that hold a run. A shorter window without a
+    literal is its values, not its slots. screen, widths: a bitmap, and the widths below WINDOW to read as well;
+    windows holding a literal whose bit isn't set are left out.
     """
     token, at, words = canonical(text or "")
     n = len(token)
@@ -89,28 +100,30 @@ def windows(text: str | None, screen: np.ndarray | None = None) -> tuple[list[in
     slots: list[list[str]] = []
     if not n:
         return hashes, ends, slots, 0
-    first = np.append(True, (token[1:] != NAME) | (token[:-1] != NAME))
+    first = joined_names(token)
     for bounds in (np.arange(n + 1),) if first.all() else (np.arange(n + 1), np.append(np.flatnonzero(first), n)):
         kinds, runs = token[bounds[:-1]], np.cumsum(np.append(0, np.diff(bounds) > 1))
         m = len(kinds)
-        width = min(WINDOW, m)
         ok = np.ones(m, bool)
         if screen is not None:
             bit = kinds % BITMAP_BITS
             ok = (kinds <= UNIT) | ((screen[bit >> 3] >> (bit & 7)) & 1).astype(bool)
         good = np.cumsum(np.append(0, ok))
-        take = good[width:] - good[:-width] == width
-        if m < n:
-            take &= runs[width:] > runs[:-width]
-        for s in np.flatnonzero(take).tolist():
-            part, edge = kinds[s : s + width], bounds[s : s + width + 1].tolist()
-            hashes.append(xxhash.xxh3_64_intdigest(part.tobytes()) - (1 << 63))
-            ends.append(edge)
-            slots.append([" ".join(words[at[i]].strip(_EDGE).lower() for i in range(edge[j], edge[j + 1])) for j in np.flatnonzero(part <= UNIT).tolist()])
+        for width in (min(WINDOW, m),) if screen is None else (*widths, WINDOW):
+            take = good[width:] - good[:-width] == width
+            if m < n:
+                take &= runs[width:] > runs[:-width]
+            for s in np.flatnonzero(take).tolist():
+                part, edge = kinds[s : s + width], bounds[s : s + width + 1].tolist()
+                values = [" ".join(words[at[i]].strip(_EDGE).lower() for i in range(edge[j], edge[j + 1])) for j in np.flatnonzero(part <= UNIT).tolist()]
+                raw = part.tobytes() + (" ".join(values).encode("utf-8", "surrogatepass") if len(values) == width < WINDOW else b"")
+                hashes.append(xxhash.xxh3_64_intdigest(raw) - (1 << 63))
+                ends.append(edge)
+                slots.append(values)
     return hashes, ends, slots, n
 
 
-def _explode(df: DataFrame, id_col: str, text_col: str, screen: np.ndarray | None) -> DataFrame:
+def _explode(df: DataFrame, id_col: str, text_col: str, screen: np.ndarray | None, widths: tuple[int, ...] = ()) -> DataFrame:
     kind = df.schema[id_col].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -118,7 +131,7 @@ def _explode(df: DataFrame, id_col: str, text_col: str, screen: np.ndarray | Non
             for part in cuts_of(batch, 1):
                 cols: list[list] = [[], [], [], [], []]
                 for key, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
-                    h, e, s, n = windows(text, screen)
+                    h, e, s, n = windows(text, screen, widths)
                     for c, v in zip(cols, ([key] * len(h), h, e, s, [n] * len(h))):
                         c += v
                 yield pa.RecordBatch.from_arrays([pa.array(cols[0], part.schema.field(0).type), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.list_(pa.int32())), pa.array(cols[3], pa.list_(pa.string())), pa.array(cols[4], pa.int64())], names=["k", "h", "ends", "slots", "n"])
@@ -191,34 +204,41 @@ def alignment(met: list[Met]) -> tuple[int, bool]:
     return found
 
 
-def benchmark_bitmap(bench: DataFrame, text_col: str) -> np.ndarray:
-    """Bitmap of the literals of all items; BITMAP_BITS / 8 bytes, gathered as at most so many set bits."""
+def benchmark_screen(bench: DataFrame, text_col: str) -> tuple[np.ndarray, tuple[int, ...]]:
+    """Bitmap of the literals of all items, BITMAP_BITS / 8 bytes, gathered as at most so many set bits; the items' widths below WINDOW."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = np.zeros(BITMAP_BITS // 8, np.uint8)
+        bits, short = np.zeros(BITMAP_BITS // 8, np.uint8), set()
         for batch in batches:
             for text in batch.column(0).to_pylist():
-                bit = np.unique(canonical(text or "")[0] % BITMAP_BITS)
+                token = canonical(text or "")[0]
+                short |= {w for w in (len(token), int(joined_names(token).sum())) if 0 < w < WINDOW}
+                bit = np.unique(token % BITMAP_BITS)
                 np.bitwise_or.at(bits, bit >> 3, (1 << (bit & 7)).astype(np.uint8))
         some = np.flatnonzero(bits)
-        yield pa.RecordBatch.from_arrays([pa.array(some, pa.int64()), pa.array(bits[some], pa.int32())], names=["at", "x"])
+        # a width is a place below 0
+        at, x = np.append(some, [-w for w in sorted(short)]), np.append(bits[some], np.ones(len(short)))
+        yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int64)), pa.array(x.astype(np.int32))], names=["at", "x"])
 
-    out = np.zeros(BITMAP_BITS // 8, np.uint8)
+    out, widths = np.zeros(BITMAP_BITS // 8, np.uint8), []
     for r in bench.select(F.col(text_col).cast("string").alias("t")).mapInArrow(run, "at long, x int").groupBy("at").agg(F.bit_or("x").alias("x")).collect():
-        out[r["at"]] = r["x"]
-    return out
+        if r["at"] < 0:
+            widths.append(-r["at"])
+        else:
+            out[r["at"]] = r["x"]
+    return out, tuple(sorted(widths))
 
 
 def leaks(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", min_share: float = MIN_SHARE, min_run: int = MIN_RUN) -> DataFrame:
     """One row per leaked (document, item): doc, item, covered (tokens of the item), item_tokens, share, exact (same slot values).
 
     Covered tokens are united over all shifts of an item in a document, in order. Null and empty texts leak nothing; an item
-    without words is never found; items of fewer than WINDOW words are one window, found only in documents of exactly such
-    a length or not at all. Rows that repeat an id count as one document. Documents whose id is null are not reported.
+    without words is never found; items of fewer than WINDOW words are one window, found anywhere in a document where the whole
+    of it is; if they are slots alone, with their own values only. Rows that repeat an id count as one document. Documents whose id is null are not reported.
     """
-    screen = benchmark_bitmap(bench, item_text_col)
+    screen, widths = benchmark_screen(bench, item_text_col)
     of_items = _explode(bench, item_col, item_text_col, None).select(F.col("k").alias("item"), "h", F.col("ends").alias("item_ends"), F.col("slots").alias("item_slots"), F.col("n").alias("item_tokens"))
-    of_docs = _explode(docs.where(F.col(id_col).isNotNull()), id_col, text_col, screen).select(F.col("k").alias("doc"), "h", "ends", "slots")
+    of_docs = _explode(docs.where(F.col(id_col).isNotNull()), id_col, text_col, screen, widths).select(F.col("k").alias("doc"), "h", "ends", "slots")
     # one row per document, window and place; the items' side has a row per window of the benchmark
     met = of_docs.join(of_items, "h").groupBy("doc", "item").agg(F.max("item_tokens").alias("item_tokens"), F.collect_list(F.struct("item_ends", "ends", "item_slots", "slots")).alias("met"))
     kinds = [f"{c} {met.schema[c].dataType.simpleString()}" for c in ("doc", "item")]

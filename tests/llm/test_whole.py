@@ -65,3 +65,13 @@ def test_a_slot_conflict_voids_its_own_windows_only(spark):
     assert leaked(spark, fruit, fruit.replace("2", "5").replace("3", "5")) == (19, 19, False)
     twice = fruit.replace("2", "7") + " or " + fruit.replace("2", "8")
     assert leaked(spark, fruit, twice) == (19, 19, False)
+
+
+def test_short_items_are_found_in_longer_documents(spark):
+    around = "some words before it {} and some more words after it"
+    assert leaked(spark, "who wrote this old song", around.format("who wrote this old song")) == (5, 5, True)
+    assert leaked(spark, "how many minutes are in 3 days", around.format("how many minutes are in 5 days")) == (7, 7, False)
+    assert leaked(spark, "who wrote this old song", around.format("who wrote that old song")) is None
+    # slots alone match their own values only
+    assert leaked(spark, "12 15", around.format("13 17")) is None
+    assert leaked(spark, "12 15", around.format("12 15")) == (2, 2, True)
