@@ -1,15 +1,19 @@
 """Packing of documents into sequences by bin completion on the histogram of lengths.
 
 However many documents there are, they have at most `capacity` different lengths. The plan is therefore made on counts of lengths, on
-the driver, from at most `capacity` numbers: around the largest length left, the undominated fillings of the rest of a bin are
-searched depth first with waste bounds, and a filling is used as often as the counts allow. Best-fit packing is the incumbent: the plan
-with fewer bins stands. Pieces then find their place by their rank among those of the same length, in parallel.
+the driver, from at most `capacity` numbers. Best-fit packing and a greedy completion of bins are the first incumbents. Then a
+branch and bound goes depth first over the undominated fillings around the largest length left, each used as often as the counts allow
+or less often, and turns back where the waste leaves no room for fewer bins than the incumbent's; it ends at the lower bound, when all
+is searched, or after SEARCH_NODES nodes. Pieces then find their place by their rank among those of the same length, in parallel.
 """
 
 from __future__ import annotations
 
 import zlib
 from bisect import bisect_right
+from collections import Counter
+from collections.abc import Iterator
+from itertools import accumulate
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -20,8 +24,8 @@ from meshspark.llm.tokens import encode
 from meshspark.plans.runtime import stage
 
 CAPACITY, END_ID = 2048, 0
-#: Nodes that the search for one filling may visit before the best found stands.
-NODES = 4000
+#: Nodes that the greedy search for one filling may visit before the best found stands, and nodes of the branch and bound.
+NODES, SEARCH_NODES = 4000, 400_000
 #: Pieces in a bucket of the ranking, about.
 BUCKET_ROWS = 2_000
 
@@ -115,14 +119,117 @@ def best_fit(histogram: dict[int, int], capacity: int) -> Plan:
     return [(f, n) for fillings in bins.values() for f, n in fillings.items()]
 
 
-def make_plan(histogram: dict[int, int], capacity: int = CAPACITY) -> tuple[Plan, dict]:
-    """The plan with fewer bins of best fit and bin completion, and what it takes: bins, lower bound, waste."""
+def lower_bound(histogram: dict[int, int], capacity: int) -> int:
+    """Bins that no plan can do without: by the total, and by pieces over half a bin with the rest of at least k each."""
+    x = np.array(sorted(k for k, n in histogram.items() if n), np.int64)
+    n = np.array([histogram[k] for k in x.tolist()], np.int64)
+    best = -(-int((x * n).sum()) // capacity)
+    for k in x[2 * x <= capacity].tolist():
+        large, half, rest = x > capacity - k, (2 * x > capacity) & (x <= capacity - k), (2 * x <= capacity) & (x >= k)
+        room = int((n[half] * (capacity - x[half])).sum())
+        best = max(best, int(n[large].sum() + n[half].sum()) + max(0, -(-(int((x * n)[rest].sum()) - room) // capacity)))
+    return best
+
+
+class _Spent(Exception):
+    pass
+
+
+def branch_and_bound(histogram: dict[int, int], capacity: int, bins: int, left: list[int]) -> Plan | None:
+    """A plan with at most `bins` bins, or None where there is none; _Spent when left[0] nodes are used up.
+
+    Bins around one length come in order of waste, then of their pieces, so that no set of bins is met twice.
+    """
+    lengths = sorted(x for x, n in histogram.items() if n)
+    counts = [histogram[x] for x in lengths]
+
+    def exact(room: int, top: int) -> Iterator[tuple[int, ...]]:
+        """Places of the pieces that fill the room to nought, largest first."""
+        total = list(accumulate((x * n for x, n in zip(lengths, counts)), initial=0))
+        taken: list[int] = []
+        todo = [(room, min(top, bisect_right(lengths, room) - 1))]
+        while todo:
+            left[0] -= 1
+            if left[0] < 0:
+                raise _Spent
+            free, at = todo.pop()
+            if not free:
+                yield tuple(taken)
+            elif at >= 0 and free <= total[at + 1]:
+                if counts[at] > taken.count(at):
+                    todo.append((free, at - 1))
+                    taken.append(at)
+                    todo.append((free - lengths[at], min(at, bisect_right(lengths, free - lengths[at]) - 1)))
+                    continue
+                todo.append((free, at - 1))
+                continue
+            # back to the last piece for which the way without it is open
+            if todo:
+                while taken and todo[-1][0] != room - sum(lengths[i] for i in taken):
+                    taken.pop()
+
+    def options(top: int, spare: int, after: tuple | None) -> Iterator[tuple[int, tuple[int, ...], int]]:
+        room = capacity - lengths[top]
+        for waste in range(after[0] if after else 0, min(spare, room) + 1):
+            counts[top] -= 1
+            fillings = exact(room - waste, top)
+            while True:
+                rest = next(fillings, None)
+                if rest is None:
+                    counts[top] += 1
+                    break
+                if after and waste == after[0] and rest >= after[1] or any(counts[i] > rest.count(i) for i in range(bisect_right(lengths, waste))):
+                    continue  # met before, or dominated
+                counts[top] += 1
+                used = Counter((top, *rest))
+                most = min(counts[i] // n for i, n in used.items())
+                for times in range(min(most, spare // waste) if waste else most, 0, -1):
+                    yield waste, rest, times
+                counts[top] -= 1
+
+    def apply(top: int, rest: tuple[int, ...], times: int) -> None:
+        for i in (top, *rest):
+            counts[i] -= times
+
+    spare = bins * capacity - sum(x * n for x, n in zip(lengths, counts))
+    top = len(lengths) - 1
+    if spare < 0 or top < 0:
+        return None
+    stack: list[list] = [[top, spare, options(top, spare, None), None]]
+    while stack:
+        top, spare, choices, done = stack[-1]
+        if done:
+            apply(top, done[1], -done[2])
+        stack[-1][3] = done = next(choices, None)
+        if done is None:
+            stack.pop()
+            continue
+        waste, rest, times = done
+        apply(top, rest, times)
+        spare -= waste * times
+        below = next((i for i in range(top, -1, -1) if counts[i]), None)
+        if below is None:
+            return [((lengths[f[0]], *(lengths[i] for i in f[3][1])), f[3][2]) for f in stack]
+        stack.append([below, spare, options(below, spare, (waste, rest) if below == top else None), None])
+    return None
+
+
+def make_plan(histogram: dict[int, int], capacity: int = CAPACITY, nodes: int = SEARCH_NODES) -> tuple[Plan, dict]:
+    """The plan with the fewest bins found, and what it takes: bins, lower bound, waste, whether no plan has fewer bins."""
     total = sum(x * n for x, n in histogram.items())
     incumbent, searched = best_fit(histogram, capacity), bin_completion(histogram, capacity)
     size = lambda p: sum(n for _, n in p)
     plan = searched if size(searched) < size(incumbent) else incumbent
-    bound = -(-total // capacity)
-    return plan, {"bins": size(plan), "best_fit": size(incumbent), "bin_completion": size(searched), "lower_bound": bound, "waste": size(plan) * capacity - total}
+    bound, left, optimal = lower_bound(histogram, capacity), [nodes], True
+    try:
+        while size(plan) > bound:
+            fewer = branch_and_bound(histogram, capacity, size(plan) - 1, left)
+            if fewer is None:
+                break
+            plan = fewer
+    except _Spent:
+        optimal = False
+    return plan, {"bins": size(plan), "best_fit": size(incumbent), "bin_completion": size(searched), "lower_bound": bound, "optimal": optimal, "waste": size(plan) * capacity - total}
 
 
 def slots(plan: Plan) -> list[tuple[int, int, int, int, int, int]]:

@@ -1,8 +1,10 @@
 """Cases in which an operator once did less than its whole job."""
 
+from collections import Counter
+
 from pyspark.sql import functions as F
 
-from meshspark.llm import decontaminate, html_text, jaccard_join
+from meshspark.llm import decontaminate, html_text, jaccard_join, packing
 
 LONG = ("long text " * 30).strip()
 
@@ -75,3 +77,12 @@ def test_short_items_are_found_in_longer_documents(spark):
     # slots alone match their own values only
     assert leaked(spark, "12 15", around.format("13 17")) is None
     assert leaked(spark, "12 15", around.format("12 15")) == (2, 2, True)
+
+
+def test_packing_comes_back_to_other_fillings():
+    lengths = Counter([336, 398, 414, 665, 676, 902, 1027, 1108, 1217, 1271])
+    plan, facts = packing.make_plan(lengths, 2048)
+    assert facts["bins"] == facts["lower_bound"] == 4 and facts["best_fit"] == facts["bin_completion"] == 5 and facts["optimal"]
+    assert Counter(x for f, n in plan for x in f * n) == lengths and all(sum(f) <= 2048 for f, _ in plan)
+    # without nodes the incumbent stands, and is not called optimal
+    assert packing.make_plan(lengths, 2048, nodes=0)[1] | {"waste": 0} == facts | {"bins": 5, "optimal": False, "waste": 0}
