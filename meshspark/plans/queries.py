@@ -320,7 +320,7 @@ def w_hit_rate(spark, sf_dir):
     out = None
     for m in DENSE:
         s = stored(spark, sf_dir, m)
-        sets = {"point": (derive.points(spark, sf_dir), "point")} | {f"box{p}": (derive.boxes(spark, sf_dir, v), "range") for p, v in VOLUME_SIDES.items()}
+        sets = {"point": (derive.all_points(spark, sf_dir), "point")} | {f"box{p}": (derive.all_boxes(spark, sf_dir, v), "range") for p, v in VOLUME_SIDES.items()}
         for size, (q, kind) in sets.items():
             one = search.curve_hits(s, q, kind).agg(F.count("*").alias("queries"), F.round(100 * F.avg(F.col("hit").cast("int")), 4).alias("hit_percent")).select(F.lit(m).alias("mesh"), F.lit(size).alias("size"), "queries", "hit_percent")
             out = one if out is None else out.unionByName(one)
@@ -348,7 +348,7 @@ def w_compress(spark, sf_dir):
 
 @query("w_fragmentation")
 def w_fragmentation(spark, sf_dir):
-    rows = [(m, *pages.best_capacity(stored(spark, sf_dir, m))) for m in ("m_graded", "m_small")]
+    rows = [(m, *pages.best_capacity(stored(spark, sf_dir, m))) for m in DENSE]
     return spark.createDataFrame(rows, "mesh string, capacity int, bits double, free double")
 
 
@@ -367,18 +367,18 @@ def _versus(spark, sf_dir, kind, sets):
 
 @query("w_point_pages")
 def w_point_pages(spark, sf_dir):
-    return _versus(spark, sf_dir, "point", lambda s, d: {"point": derive.points(s, d)})
+    return _versus(spark, sf_dir, "point", lambda s, d: {"point": derive.all_points(s, d)})
 
 
 @query("w_range_pages")
 def w_range_pages(spark, sf_dir):
-    return _versus(spark, sf_dir, "range", lambda s, d: {f"box{p}": derive.boxes(s, d, v) for p, v in EXTENT_SIDES.items()})
+    return _versus(spark, sf_dir, "range", lambda s, d: {f"box{p}": derive.all_boxes(s, d, v) for p, v in EXTENT_SIDES.items()})
 
 
 @query("w_rtree_points")
 def w_rtree_points(spark, sf_dir):
     s, out = stored(spark, sf_dir, "m_graded"), None
-    q = search._as_boxes(derive.points(spark, sf_dir, 1000))
+    q = search._as_boxes(_event_points(spark, sf_dir).select("qid", "px", "py", "pz"))
     for kind in ("hilbert", "str", "quadratic", "rstar"):
         tree = _tree_of(s, kind)
         one = rtree.visits(tree, q).groupBy("qid").agg(F.count("*").alias("p")).agg(F.round(F.avg("p"), 6).alias("pages")).select(F.lit(kind).alias("tree"), F.lit(tree.height).alias("height"), "pages")
@@ -441,3 +441,35 @@ def w_sampled(spark, sf_dir):
         one = got.agg(F.count("value").alias("answered"), F.round(F.avg(F.abs(F.col("value") - F.col("exact"))), 3).alias("error")).select(F.lit(rate).alias("one_in"), "answered", "error")
         out = one if out is None else out.unionByName(one)
     return out
+
+
+# whole jobs beside the queries above that take a part for the oracle's sake
+
+@query("star_all", o.sql("m_small", "SELECT v.node_id, c.elem_id FROM corners c JOIN nodes v ON v.node_id IN (c.n0, c.n1, c.n2, c.n3)"))
+def star_all(spark, sf_dir):
+    m = derive.mesh(spark, sf_dir, "m_small")
+    return extras.star(m.elements, m.nodes)
+
+
+@query("join_points_left_all")
+def join_points_all(spark, sf_dir):
+    """All orders' points, those in the notch with a null element."""
+    return extras.join_points(stored(spark, sf_dir, "m_notch"), derive.all_points(spark, sf_dir), "left").select("qid", "px", "elem_id")
+
+
+for _m in DENSE:
+    @query(f"point_locate_all_{_m[2:]}")
+    def _locate_all(spark, sf_dir, m=_m):
+        return search.point_query(stored(spark, sf_dir, m), derive.all_points(spark, sf_dir))
+
+
+@query("w_leaf_overlap")
+def w_leaf_overlap(spark, sf_dir):
+    s = stored(spark, sf_dir, "m_graded")
+    return rtree.replication(rtree.pack_hilbert(s), s)
+
+
+for _b in (4, 5, 6, 7):
+    @query(f"w_grid_overlap_{1 << _b}")
+    def _grid_uniform(spark, sf_dir, b=_b):
+        return zgrid.replication(derive.mesh(spark, sf_dir, "m_uniform").corners, b)

@@ -59,5 +59,15 @@ def boxes(spark: SparkSession, sf_dir: str, side: int, upto: int = 100) -> DataF
     return _over(spark, sf_dir, ("orders",), sqltext.boxes_sql("spark", side, upto))
 
 
+def all_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _over(spark, sf_dir, ("orders",), sqltext.all_points_sql("spark"))
+
+
+def all_boxes(spark: SparkSession, sf_dir: str, side: int) -> DataFrame:
+    low = lambda c: f"p{c}*{sqltext.SIDE - side} div 65536"
+    lows = all_points(spark, sf_dir).selectExpr("qid", *[f"{low(c)} AS {c}lo" for c in "xyz"])
+    return lows.selectExpr("*", *[f"{c}lo+{side} AS {c}hi" for c in "xyz"])
+
+
 def slabs(spark: SparkSession) -> DataFrame:
     return spark.sql(sqltext.slabs_sql("spark"))

@@ -125,6 +125,12 @@ def points_sql(dialect: str, upto: int) -> str:
     return f"SELECT o_orderkey AS qid, {draw(7919)} AS px, {draw(104729)} AS py, {draw(1299709)} AS pz FROM (SELECT DISTINCT o_orderkey FROM orders WHERE o_orderkey < {upto}) t"
 
 
+def all_points_sql(dialect: str) -> str:
+    """points_sql over all orders; every stream is reduced before it is multiplied, so that no order key overflows it."""
+    draw = lambda k: f"CAST((((o_orderkey*{k}+12345) % 2147483648 * 1103515245+12345) % 2147483648) {DIV[dialect]} 32768 AS BIGINT)"
+    return f"SELECT o_orderkey AS qid, {draw(7919)} AS px, {draw(104729)} AS py, {draw(1299709)} AS pz FROM (SELECT DISTINCT CAST(o_orderkey AS BIGINT) AS o_orderkey FROM orders) t"
+
+
 def boxes_sql(dialect: str, side: int, upto: int) -> str:
     low = lambda c: f"(p{c}*{SIDE - side} {DIV[dialect]} 65536)"
     return f"SELECT qid, {', '.join(f'{low(c)} AS {c}lo' for c in 'xyz')}, {', '.join(f'{low(c)}+{side} AS {c}hi' for c in 'xyz')} FROM ({points_sql(dialect, upto)}) t"
