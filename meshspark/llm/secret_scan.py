@@ -32,6 +32,11 @@ _HEX_RUN = re.compile(r"[0-9a-f]{%d,}" % MIN_HEX)
 _ACCESS_RUN = re.compile(r"AKIA[A-Z0-9]{%d,}" % (MIN_ACCESS - 4))
 _SIGN = re.compile(r"[:=]")
 _PAIR = re.compile(r"""(?<![\w.\-])["']?(?P<name>[A-Za-z_][\w.\-]{0,127})["']?[ \t]*(?::=|=>|=|:)[ \t]*(?:(?P<q>["'`])(?P<lit>(?:\\.|(?!(?P=q))[^\\\n])*)(?P=q)|(?P<bare>[^\s"'`,;(){}\[\]<>]+))""")
+# forms that the pairs don't reach: flags (--name or -Dname, with = or blanks), subscripts, assignments with a type
+_VALUE = r"""(?:(?P<q>["'`])(?P<lit>(?:\\.|(?!(?P=q))[^\\\n])*)(?P=q)|(?P<bare>[^\s"'`,;(){}\[\]<>]+))"""
+_FLAG = re.compile(r"(?<![\w.\-])(?:--|-D)(?P<name>[A-Za-z_][\w.\-]{0,127})(?:=|[ \t]+(?!-))" + _VALUE)
+_SUBSCRIPT = re.compile(r"""\[[ \t]*(?P<k>["'])(?P<name>[A-Za-z_][\w.\-]{0,127})(?P=k)[ \t]*\][ \t]*=(?!=)[ \t]*""" + _VALUE)
+_TYPED = re.compile(r"""(?<![\w.\-])(?P<name>[A-Za-z_]\w{0,127})[ \t]*:[ \t]*[A-Za-z_][\w.]{0,127}(?:\[[^\[\]\n]{0,127}\])?[ \t]*=(?!=)[ \t]*""" + _VALUE)
 _PART = re.compile(r"[A-Z]?[a-z]+|[A-Z]+(?![a-z])|\d+")
 
 
@@ -64,7 +69,11 @@ def lexed_spans(text: str) -> list[tuple[int, int, str]]:
     """(start, end, 'lexed') of literals that a sensitive name is given, at once or through names that hold them."""
     held: dict[str, tuple[int, int, str]] = {}
     out = {}
-    for m in _PAIR.finditer(text):
+    pairs = list(_PAIR.finditer(text)) if _SIGN.search(text) else []
+    for form, mark in ((_FLAG, "-"), (_SUBSCRIPT, "["), (_TYPED, "=")):
+        if mark in text:
+            pairs += form.finditer(text)
+    for m in sorted(pairs, key=lambda m: m.start()):
         name, quoted = m["name"], m["lit"] is not None
         span = m.span("lit") if quoted else m.span("bare")
         literal = m["lit"] if quoted else m["bare"]
@@ -81,7 +90,7 @@ def lexed_spans(text: str) -> list[tuple[int, int, str]]:
 
 def all_spans(text: str) -> tuple[list, list]:
     base = sorted(base_spans(text), key=lambda s: (s[0], KINDS.index(s[2])))
-    more = [s for s in (lexed_spans(text) if _SIGN.search(text) else []) if not any(b[0] <= s[0] and s[1] <= b[1] for b in base)]
+    more = [s for s in lexed_spans(text) if not any(b[0] <= s[0] and s[1] <= b[1] for b in base)]
     return base, sorted(base + more, key=lambda s: (s[0], KINDS.index(s[2])))
 
 

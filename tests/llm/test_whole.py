@@ -4,7 +4,7 @@ from collections import Counter
 
 from pyspark.sql import functions as F
 
-from meshspark.llm import decontaminate, html_text, jaccard_join, packing
+from meshspark.llm import decontaminate, html_text, jaccard_join, packing, secret_scan
 
 LONG = ("long text " * 30).strip()
 
@@ -86,3 +86,10 @@ def test_packing_comes_back_to_other_fillings():
     assert Counter(x for f, n in plan for x in f * n) == lengths and all(sum(f) <= 2048 for f, _ in plan)
     # without nodes the incumbent stands, and is not called optimal
     assert packing.make_plan(lengths, 2048, nodes=0)[1] | {"waste": 0} == facts | {"bins": 5, "optimal": False, "waste": 0}
+
+
+def test_flags_subscripts_and_typed_assignments_are_lexed():
+    value = "Zx81kQp0LmN47rTa"
+    for text in (f"run --private-key={value} now", f"run --private-key {value} now", f"java -Dpwd={value} Main", f'env["SIGNING_KEY"] = "{value}"', f'passphrase: str = "{value}"'):
+        assert secret_scan.lexed_spans(text) == [(text.index(value), text.index(value) + len(value), "lexed")], text
+    assert secret_scan.lexed_spans("--verbose --out file.txt a[1] = 2 and count: int = 12") == []
