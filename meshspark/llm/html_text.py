@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -30,7 +31,9 @@ PASSAGE = frozenset("p h1 h2 h3 h4 h5 h6 hgroup li dt dd ul ol dl blockquote pre
 BOILERPLATE = frozenset("ad ads advert adverts advertisement advertising sponsor sponsored promo promotion banner sidebar side-bar menu nav navbar navigation breadcrumb breadcrumbs footer header masthead cookie cookies consent notice gdpr newsletter subscribe signup login comment comments disqus respond replies related recommended share sharing social widget popup modal overlay toolbar pagination pager copyright".split())
 ROLES = frozenset("navigation banner contentinfo complementary search form alert dialog menu menubar toolbar".split())
 
-_TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
+# Every "<" before a letter is a tag, up to a ">" outside of quoted values or the end: what matched isn't read again, so pages of any form
+# take time in proportion to their size. A value whose quote never closes ends at the next ">".
+_TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*+(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*+)((?:[^>=]|=\s*+\"[^\"]*+\"|=\s*+'[^']*+'|=)*+)(?:>|\Z)", re.S)
 _ATTR = re.compile(r"\b(class|id|role|hidden|aria-hidden)\s*(?:=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?", re.I)
 _WORD = re.compile(r"[a-z]+(?:-[a-z]+)*")
 # closing one of these closes what was left open inside it
@@ -64,8 +67,9 @@ def lines_of(page: str) -> list[tuple[str, int]]:
     out: list[tuple[str, int, int]] = []  # with the number of the container, for a gap with -1 as its links
     held: list[str] = []
     stack: list[tuple[str, bool, int]] = []  # open elements, whether each is where dropping began, container of their text
-    dropping = links = opened = 0
+    dropping = links = opened = inner = 0  # inner: open elements but html and body
     in_link = False
+    open_names: Counter = Counter()
 
     def flush() -> None:
         nonlocal links
@@ -76,9 +80,11 @@ def lines_of(page: str) -> list[tuple[str, int]]:
         links = 0
 
     def close(upto: int) -> None:
-        nonlocal dropping, in_link
+        nonlocal dropping, in_link, inner
         while len(stack) > upto:
             name, began, _ = stack.pop()
+            open_names[name] -= 1
+            inner -= name not in ("html", "body")
             dropping -= began
             in_link = in_link and name != "a"
 
@@ -104,9 +110,8 @@ def lines_of(page: str) -> list[tuple[str, int]]:
             else:
                 flush()
         if closing:
-            where = next((i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == tag), None)
-            if where is not None:
-                close(where)
+            if open_names[tag]:
+                close(next(i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == tag))
             continue
         if tag in VOID or m[3].endswith("/") and tag not in DROPPED:
             continue
@@ -115,13 +120,15 @@ def lines_of(page: str) -> list[tuple[str, int]]:
         began = not dropping and is_boilerplate(tag, m[3])
         if began:
             flush()
-            if tag not in RAW and all(name in ("html", "body") for name, _, _ in stack):
+            if tag not in RAW and not inner:
                 out.append(("", -1, stack[-1][2] if stack else 0))
         if tag in RAW:
-            stop = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
-            at = stop.end() if stop else end
+            stop = re.compile(rf"</{re.escape(tag)}\b", re.I).search(page, at)
+            at = (page.find(">", stop.end()) + 1 or end) if stop else end
             continue
         opened += 1
+        open_names[tag] += 1
+        inner += tag not in ("html", "body")
         stack.append((tag, began, (stack[-1][2] if stack else 0) if tag in PASSAGE else opened))
         dropping += began
         in_link = in_link or tag == "a"
@@ -171,7 +178,11 @@ def main_text(page: str | None) -> str:
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
-    """One row per input row: id, url, text, n_chars (code points). Every page is read for itself and whole."""
+    """One row per input row: id, url, text, n_chars (code points).
+
+    Every page is read for itself and whole: rows that repeat are extracted each, null ids and urls pass through, a null, empty or
+    text-free page gives an empty text, an empty table no rows. The time for a page is in proportion to its size, whatever is in it.
+    """
     kind = pages.schema[id_col].dataType.simpleString()
 
     def rows(keys: list, texts: list) -> dict:
