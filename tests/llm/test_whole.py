@@ -1,5 +1,6 @@
 """Cases in which an operator once did less than its whole job."""
 
+import time
 from collections import Counter
 
 from pyspark.sql import functions as F
@@ -88,8 +89,38 @@ def test_packing_comes_back_to_other_fillings():
     assert packing.make_plan(lengths, 2048, nodes=0)[1] | {"waste": 0} == facts | {"bins": 5, "optimal": False, "waste": 0}
 
 
-def test_flags_subscripts_and_typed_assignments_are_lexed():
-    value = "Zx81kQp0LmN47rTa"
-    for text in (f"run --private-key={value} now", f"run --private-key {value} now", f"java -Dpwd={value} Main", f'env["SIGNING_KEY"] = "{value}"', f'passphrase: str = "{value}"'):
-        assert secret_scan.lexed_spans(text) == [(text.index(value), text.index(value) + len(value), "lexed")], text
+VALUE = "Zx81kQp0LmN47rTa"
+
+
+def test_pairs_of_many_forms_are_lexed():
+    forms = """run --private-key=VALUE now|run --private-key VALUE now|java -Dpwd=VALUE Main|env["SIGNING_KEY"] = "VALUE"|passphrase: str = "VALUE"
+--db-passphrase=VALUE|<entry name="passphrase">VALUE</entry>|<passphrase>VALUE</passphrase>|<db passphrase="VALUE"/>|signing_key = decode("VALUE")
+{"private": {"key": "VALUE"}}|private:;  key: VALUE;x: 1|a = "VALUE";b = a;signing_key = b|props.setProperty("db.passphrase", "VALUE");
+export BASE=VALUE;SIGNING_KEY=${BASE}|Authorization: Bearer VALUE|const signingKey = `VALUE`|db := "VALUE";credential => db|# passphrase: "VALUE"
+it's a passphrase = 'VALUE'|signing_key: Dict[str, str] = 'VALUE'|passphrase = \"\"\"VALUE\"\"\"|let signing_key: &str = "VALUE"|credentials: |-;  VALUE;other: x"""
+    for form in forms.replace("\n", "|").replace("|-;", "\1").split("|"):
+        text = form.replace("\1", "|;").replace(";", "\n").replace("VALUE", VALUE)
+        at = text.index(VALUE)
+        assert secret_scan.lexed_spans(text) == [(at, at + len(VALUE), "lexed")], text
+
+
+def test_values_in_pieces_are_lexed():
+    for text in ('signing_key = "Zx81kQp0" + "LmN47rTa"', 'signing_key = ("Zx81kQp0"\n   "LmN47rTa")', 'a = "Zx81kQp0"\nsigning_key = a + "LmN47rTa"'):
+        assert [text[a:b] for a, b, _ in secret_scan.lexed_spans(text)] == ["Zx81kQp0", "LmN47rTa"], text
+
+
+def test_what_gives_no_secret():
     assert secret_scan.lexed_spans("--verbose --out file.txt a[1] = 2 and count: int = 12") == []
+    for text in (f'signing_key = os.getenv("DB_{VALUE}")', f'auth:\n  url: {VALUE}', f'color = "{VALUE}"', f"the signing key is known, {VALUE} isn't it"):
+        assert secret_scan.lexed_spans(text) == [], text
+
+
+def test_scans_take_time_in_proportion_to_the_text():
+    for piece in ('password = "abcdefgh1" ', "key: ", "'", '{"key":', "key:\n", '<key a="', "key = a(", '"key1"+', "key: |\n a\n", "key"):
+        began = time.process_time()
+        secret_scan.all_spans("key = 1 " + piece * (300_000 // len(piece)))
+        assert time.process_time() - began < 20, piece
+    for piece in ("<p ", "<p a='", '<p a="', "<div>", "<script></script ", "<body>", "</p", '<p a="\' '):
+        began = time.process_time()
+        html_text.main_text(piece * (300_000 // len(piece)) + "'" + "</b>" * 20_000)
+        assert time.process_time() - began < 20, piece
