@@ -140,11 +140,13 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     """Fit on a sample of about sample_docs documents of the training folds, drawn by a hash of the id.
 
     All of the sample is the unlabelled side; those with label 1 are the positives. Ids that are null take no part; an id
-    that is labelled twice counts as positive if any label is 1.
+    that is labelled twice counts as positive if any label is 1, rows that repeat an id are rows of the sample each. Without documents or
+    positives (an empty table) every score is 0.5. The hash has 63 bits, so the sample is of that size however many documents there are.
     """
     total = docs.count()
-    share = min(1.0, sample_docs / max(1, total))
-    keep = (F.pmod(F.xxhash64(F.col("k")), F.lit(1_000_000)) < int(share * 1_000_000)) & ~held_out("k") & F.col("k").isNotNull()
+    keep = ~held_out("k") & F.col("k").isNotNull()
+    if total > sample_docs:
+        keep &= F.shiftrightunsigned(F.xxhash64("k"), 1) < F.lit(sample_docs * (1 << 63) // total)
     sample = docs.select(F.col(id_col).alias("k"), F.col(text_col).alias("t")).where(keep)
     good = labels.select(F.col(id_col).alias("k"), F.col(label_col).alias("y")).where("y = 1").where(keep).select("k").distinct().withColumn("good", F.lit(True))
     kind = docs.schema[id_col].dataType.simpleString()
@@ -152,13 +154,20 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     def rows(keys: list, texts: list) -> dict:
         return {"k": keys, "x": [features(t) for t in texts]}
 
-    got = kernel(sample, rows, f"k {kind}, x array<double>", "k", "t").join(good, "k", "left").select(F.coalesce("good", F.lit(False)).alias("good"), "x").orderBy("x").toPandas()
+    got = kernel(sample, rows, f"k {kind}, x array<double>", "k", "t").join(good, "k", "left").select(F.coalesce("good", F.lit(False)).alias("good"), "x").toPandas()
     x = np.array(got["x"].tolist(), dtype=float).reshape(len(got), len(features("")))
-    return fit(x[got["good"].to_numpy(bool)], x)
+    good = got["good"].to_numpy(bool)
+    order = np.lexsort((good, *x.T))  # the rows of the sample come in any order; their sums should not
+    x, good = x[order], good[order]
+    return fit(x[good], x)
 
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per input row: id, held_out, score, predicted. Null texts score as empty ones."""
+    """One row per input row: id, held_out, score, predicted.
+
+    Null texts score as empty ones, and equal texts alike; rows that repeat an id are scored each for itself, a null id is not
+    held out. An empty table gives no rows. A score of KEEP_FROM itself is predicted 1.
+    """
 
     def rows(keys: list, texts: list) -> dict:
         return {"k": keys, "score": model.score(np.array([features(t) for t in texts], dtype=float))}
@@ -168,7 +177,11 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
 
 
 def keep_good(docs: DataFrame, model: Model, text_col: str = "text", keep_from: float = KEEP_FROM) -> DataFrame:
-    """The rows of docs whose text scores keep_from or more, with all their columns."""
+    """The rows of docs whose text scores keep_from or more, with all their columns, in any number.
+
+    Rows are judged by their text alone: repeated rows stay or go together, null ids take part, a null text is judged as an
+    empty one; an empty table stays empty.
+    """
 
     def run(batches):
         import pyarrow as pa
