@@ -1,24 +1,24 @@
 """Token ids of whole texts by a public byte-level BPE vocabulary.
 
-The vocabulary's own splitting rule never joins what stands before a white space to it unless that is white space too.
-Where all white space of a text is single spaces and line breaks between other characters, the text is
-therefore cut before every space and around every line break, and its ids are those of its parts in a row. Parts repeat, so each process
-keeps the ids that the library's model gave for the parts met so far, found by a 64-bit fingerprint of their bytes;
-fingerprints, look-ups and the ids of a batch of texts are numpy operations. Any other text goes to the library whole.
+The vocabulary's own splitting rule never joins what stands before a white space to it unless that is white space too, nor an ASCII
+letter or digit to a full stop, comma or the like. Where all white space of a text is single spaces and line breaks between other
+characters, the text is therefore cut before every space, around every line break and before such marks, and its ids are those of its
+parts in a row. Parts repeat, so each process keeps the ids that the library's model gave for the parts met so far, in a memory that
+compares all bytes; look-ups and the ids of a batch of texts are numpy operations. Texts with other white space go to the library whole.
 """
 
 from __future__ import annotations
 
 import os
-import string
-from array import array
+from itertools import chain
 
 import numpy as np
 
+from meshspark.llm.memory import Batch, ByteMemory, grown
+
 VOCABULARY = "byte_bpe_50k.json"
-#: Parts that a process remembers at most (the memory is emptied then), and bytes of the longest part that is remembered.
-MEMORY, LONGEST = 1_200_000, 64
-SLOTS = 1 << 22
+#: Parts and ids that a process remembers, about: some 60 MB in all.
+MEMORY, ID_MEMORY = 400_000, 3_000_000
 _loaded: dict[str, PartEncoder] = {}
 
 
@@ -30,12 +30,23 @@ def _byte_names() -> dict[int, str]:
 
 
 BYTE_NAMES = _byte_names()
-_BASE = np.uint64(0x9E3779B97F4A7C15)
-_MIX = np.uint64(0xBF58476D1CE4E5B9)
 # bytes that may belong to white space other than space and line break: controls, and the first bytes of such characters
 _ODD = np.zeros(256, bool)
 _ODD[[9, 11, 12, 13, 28, 29, 30, 31]] = True
 _LEAD = {0xC2: (0x85, 0xA0), 0xE1: (0x9A,), 0xE2: (0x80, 0x81), 0xE3: (0x80,)}
+_MARK = np.zeros(256, bool)  # a part begins here after an ASCII letter or digit
+_MARK[list(b".,;:!?")] = True
+_PLAIN = np.zeros(256, bool)
+_PLAIN[[*range(48, 58), *range(65, 91), *range(97, 123)]] = True
+
+
+def odd_space(b: Batch) -> np.ndarray:
+    """Places of bytes that may belong to white space other than space and line break."""
+    odd = _ODD[b.raw]
+    for lead, seconds in _LEAD.items():
+        at = np.flatnonzero(b.raw[:-1] == lead)
+        odd[at[np.isin(b.raw[at + 1], seconds)]] = True
+    return odd
 
 
 class PartEncoder:
@@ -46,137 +57,73 @@ class PartEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
         self.model, self.split = self.tokenizer.model, self.tokenizer.pre_tokenizer.pre_tokenize_str
-        self.powers = self.inverses = np.ones(1, np.uint64)
-        self._empty()
-
-    def _empty(self) -> None:
-        self.words: dict[str, array] = {}
-        self.slots, self.places = np.zeros(SLOTS, np.uint64), np.zeros(SLOTS, np.int32)
-        self.count = self.used = 0
-        self.flat = np.zeros(1 << 20, np.uint32)
-        self.starts, self.sizes = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int64)
-
-    def _ids(self, part: str) -> list[int] | array:
-        core = part.rstrip(string.punctuation)
-        if not core.removeprefix(" ").isalpha():
-            return [t.id for word, _ in self.split(part) for t in self.model.tokenize(word)]
-        # two words for the splitting rule: letters, and the marks after them
-        got = self.words.get(core)
-        if got is None:
-            name = core.replace(" ", BYTE_NAMES[32]) if core.isascii() else core.encode().decode("latin-1").translate(BYTE_NAMES)
-            got = self.words[core] = array("I", [t.id for t in self.model.tokenize(name)])
-        if len(core) < len(part):
-            tail = part[len(core) :]
-            if tail not in self.words:
-                self.words[tail] = array("I", [t.id for t in self.model.tokenize(tail)])
-            got = got + self.words[tail]
-        return got
-
-    def _find(self, keys: np.ndarray) -> np.ndarray:
-        """Place of each key, -1 for those unknown: open addressing, all keys in step."""
-        out = np.full(len(keys), -1, np.int64)
-        todo = np.arange(len(keys))
-        at = (keys >> np.uint64(20)) & np.uint64(SLOTS - 1)
-        while len(todo):
-            held = self.slots[at]
-            hit = held == keys[todo]
-            out[todo[hit]] = self.places[at[hit]]
-            go = ~hit & (held != 0)
-            todo, at = todo[go], (at[go] + np.uint64(1)) & np.uint64(SLOTS - 1)
-        return out
-
-    def _learn(self, keys: np.ndarray, parts: list[str]) -> None:
-        ids: list[int] = []
-        sizes = []
-        for part in parts:
-            got = self._ids(part)
-            ids += got
-            sizes.append(len(got))
-        n = self.count
-        while n + len(parts) > len(self.starts):
-            self.starts, self.sizes = (np.concatenate([x, np.zeros_like(x)]) for x in (self.starts, self.sizes))
-        while self.used + len(ids) > len(self.flat):
-            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        self.flat, self.used = np.zeros(1 << 16, np.uint32), 0
+        self.starts, self.sizes, self.count = np.zeros(1 << 12, np.int64), np.zeros(1 << 12, np.int64), 0  # of the ids of each part
+        self.memory = ByteMemory(MEMORY, self._learn, self._keep, lambda: self.used > ID_MEMORY)
+
+    def _ids(self, part: bytes) -> list[int]:
+        if part.isalpha():
+            name = part.decode()
+        elif part[1:].isalpha() and part[0] == 32:
+            name = BYTE_NAMES[32] + part[1:].decode()
+        else:
+            text = part.decode()
+            if not text.removeprefix(" ").isalpha():
+                return [t.id for word, _ in self.split(text) for t in self.model.tokenize(word)]
+            name = part.decode("latin-1").translate(BYTE_NAMES)
+        return [t.id for t in self.model.tokenize(name)]
+
+    def _store(self, ids: np.ndarray, sizes: np.ndarray) -> None:
+        n, after = self.count, self.count + len(sizes)
+        self.flat, self.starts, self.sizes = grown(self.flat, self.used + len(ids)), grown(self.starts, after), grown(self.sizes, after)
         self.flat[self.used : self.used + len(ids)] = ids
-        self.starts[n : n + len(parts)] = self.used + np.cumsum(sizes) - sizes
-        self.sizes[n : n + len(parts)] = sizes
+        self.starts[n:after] = self.used + np.cumsum(sizes) - sizes
+        self.sizes[n:after] = sizes
         self.used += len(ids)
-        self.count += len(parts)
-        todo = np.arange(len(keys))
-        at = (keys >> np.uint64(20)) & np.uint64(SLOTS - 1)
-        while len(todo):
-            free = self.slots[at] == 0
-            self.slots[at[free]] = keys[todo[free]]
-            mine = self.slots[at] == keys[todo]
-            self.places[at[mine]] = n + todo[mine]
-            todo, at = todo[~mine], (at[~mine] + np.uint64(1)) & np.uint64(SLOTS - 1)
-
-    def _fingerprints(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-        """A polynomial of the bytes modulo 2^64, spread, with the length; never 0."""
-        if len(self.powers) <= len(raw):
-            n = 1 << int(len(raw) + 1).bit_length()
-            with np.errstate(over="ignore"):
-                self.powers = np.cumprod(np.append(np.uint64(1), np.full(n, _BASE)))
-                self.inverses = np.cumprod(np.append(np.uint64(1), np.full(n, np.uint64(pow(int(_BASE), -1, 1 << 64)))))
-        with np.errstate(over="ignore"):
-            sums = np.append(np.uint64(0), np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * self.powers[: len(raw)]))
-            h = (sums[ends] - sums[starts]) * self.inverses[starts] + (ends - starts).astype(np.uint64) * _MIX
-            h = (h ^ (h >> np.uint64(31))) * _MIX
-            return (h ^ (h >> np.uint64(29))) | np.uint64(1)
+        self.count = after
+
+    def _learn(self, parts: list[bytes]) -> None:
+        got = [self._ids(p) for p in parts]
+        self._store(np.fromiter(chain.from_iterable(got), np.uint32), np.array([len(x) for x in got], np.int64))
+
+    def _of(self, places: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of the parts in a row, how many each has)."""
+        n = self.sizes[places]
+        upto = np.cumsum(n)
+        return self.flat[np.repeat(self.starts[places] - upto + n, n) + np.arange(upto[-1] if len(upto) else 0)], n
+
+    def _keep(self, places: np.ndarray) -> None:
+        ids, sizes = self._of(places)
+        self.flat, self.used, self.count = np.zeros(1 << 16, np.uint32), 0, 0
+        self.starts, self.sizes = np.zeros(1 << 12, np.int64), np.zeros(1 << 12, np.int64)
+        self._store(ids, sizes)
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         """uint32 ids of each text."""
-        if self.count > MEMORY:
-            self._empty()
-        raws = [t.encode() for t in texts]
-        sizes = np.array([len(r) for r in raws], np.int64)
-        raw = np.frombuffer(b"".join(raws), np.uint8)
-        ends = np.cumsum(sizes)
-        firsts = ends - sizes
-        doc_of = np.repeat(np.arange(len(texts)), sizes)
+        b = Batch(texts)
+        raw, full = b.raw, b.sizes > 0
         # texts whose white space isn't all single spaces and line breaks inside
         space = (raw == 32) | (raw == 10)
-        odd = _ODD[raw]
-        for lead, seconds in _LEAD.items():
-            at = np.flatnonzero(raw[:-1] == lead)
-            odd[at[np.isin(raw[at + 1], seconds)]] = True
+        odd = odd_space(b)
         odd[:-1] |= space[:-1] & space[1:]
-        full = sizes > 0
-        odd[firsts[full]] |= space[firsts[full]]
-        odd[ends[full] - 1] |= space[ends[full] - 1]
+        odd[b.firsts[full]] |= space[b.firsts[full]]
+        odd[b.ends[full] - 1] |= space[b.ends[full] - 1]
         whole = np.zeros(len(texts), bool)
-        whole[doc_of[odd]] = True
+        whole[b.text_at(np.flatnonzero(odd))] = True
         # the parts of the others
-        start = np.zeros(len(raw) + 1, bool)
+        start = np.zeros(b.total + 1, bool)
         start[:-1] = space
         start[1:][raw == 10] = True
-        start[firsts[full]] = True
+        start[1:-1] |= _MARK[raw[1:]] & _PLAIN[raw[:-1]]
+        start[b.firsts[full]] = True
         starts = np.flatnonzero(start[:-1])
-        starts = starts[~whole[doc_of[starts]]] if len(starts) else starts
-        owner = doc_of[starts]
-        stops = np.append(starts[1:], 0)
-        last = np.append(owner[1:] != owner[:-1], True) if len(starts) else np.zeros(0, bool)
-        stops = np.where(last, ends[owner], stops[: len(starts)]) if len(starts) else starts
-        keys = self._fingerprints(raw, starts, stops)
-        place = self._find(keys)
-        new = np.flatnonzero(place < 0)
-        if len(new):
-            some, first = np.unique(keys[new], return_index=True)
-            at = new[first]
-            long_ = (stops[at] - starts[at]) > LONGEST
-            for d in np.unique(owner[at[long_]]):  # words of such length aren't kept: their text goes to the library
-                whole[d] = True
-            data = raw.tobytes()
-            ok = ~long_
-            self._learn(some[ok], [data[s:e].decode() for s, e in zip(starts[at[ok]].tolist(), stops[at[ok]].tolist())])
-            place[new] = self._find(keys[new])
+        owner = b.text_at(starts)
+        lengths = np.diff(np.append(starts, b.total))  # every text with bytes begins a part, so none goes over its end
         use = ~whole[owner]
-        place, owner = place[use], owner[use]
-        n = self.sizes[place]
-        upto = np.cumsum(n)
-        ids = self.flat[np.repeat(self.starts[place] - upto + n, n) + np.arange(upto[-1] if len(upto) else 0)]
-        bounds = np.append(0, upto)[np.searchsorted(owner, np.arange(len(texts) + 1))]
-        out = [ids[a:b] for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist())]
+        starts, owner, lengths = starts[use], owner[use], lengths[use]
+        ids, n = self._of(self.memory.places(b, starts, lengths))
+        bounds = np.append(0, np.cumsum(n))[np.searchsorted(owner, np.arange(len(texts) + 1))]
+        out = [ids[x:y] for x, y in zip(bounds[:-1].tolist(), bounds[1:].tolist())]
         rest = np.flatnonzero(whole).tolist()
         for i, e in zip(rest, self.tokenizer.encode_batch_fast([texts[i] for i in rest], add_special_tokens=False) if rest else []):
             out[i] = np.array(e.ids, np.uint32)

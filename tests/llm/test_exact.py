@@ -36,6 +36,24 @@ def test_part_encoder_equals_the_library(text):
     assert enc.encode([text])[0].tolist() == enc.tokenizer.encode(text, add_special_tokens=False).ids
 
 
+def test_many_texts_at_once_equal_the_library():
+    """Texts of one batch that share parts of any length, with other white space, marks and scripts, and with the memory run over."""
+    rnd = random.Random(11)
+    pool = ["http://example.com/" + "a1/" * 40, "漢字かな交じり文" * 12, "x" * 33, "y" * 32, "it's", "3.14", "a.b,c", "…,", "é,", "don't!", "\0", "a\0", "naïve", "Ünü:", "!!", "1,000;", "\u00a0", "word", "https://a.b/?q=1&r=2", "²", "ⅷ.", "ab" * 100]
+    texts = [rnd.choice([" ", "\n", " ", " ", "  "]).join(rnd.choice(pool) + rnd.choice(["", "", ".", str(rnd.randint(0, 30_000))]) for _ in range(rnd.randint(0, 60))) for _ in range(600)]
+    enc = tokens.encoder()
+    want = [e.ids for e in enc.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+    for memory in (tokens.MEMORY, 300):
+        enc.memory.most = memory
+        assert [x.tolist() for at in range(0, 600, 50) for x in enc.encode(texts[at : at + 50])] == want
+    enc.memory.most = tokens.MEMORY
+    # equal hashes of other bytes are told apart by the bytes
+    enc.memory.eights += np.uint64(1)
+    assert [x.tolist() for x in enc.encode(texts[:50])] == want[:50]
+    enc.memory.empty()
+    enc._keep(np.zeros(0, int))
+
+
 @settings(max_examples=50, deadline=None)
 @given(st.lists(st.integers(0, 300), min_size=1, max_size=400))
 def test_codes_are_a_full_prefix_code_and_bits_round_trip(ids):
