@@ -14,6 +14,7 @@ import re
 from bisect import bisect_right
 from collections import Counter
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -22,24 +23,24 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from meshspark.llm.common import cuts_of, table
+from meshspark.llm.jaccard_join import mix
+from meshspark.llm.memory import Batch, ByteMemory, grown
+from meshspark.llm.tokens import odd_space
 
 WINDOW = 8
 #: An item is leaked if this share of its tokens is covered, or a passage of this many tokens.
 MIN_SHARE, MIN_RUN = 0.5, 25
-#: Bits of the bitmap of benchmark tokens that documents are screened with: a fixed size, whatever the benchmark.
+#: Bits of each of the two bitmaps, of benchmark tokens and windows, that documents are screened with: a fixed size, whatever the benchmark.
 BITMAP_BITS = 1 << 23
-#: Words whose token a process remembers.
-MEMORY = 1_000_000
+#: Words whose token a process remembers, about.
+MEMORY = 300_000
 # Words taken as units after a number.
 UNITS = frozenset("km m cm mm kg g mg l ml s ms h min hour hours minute minutes second seconds day days week weeks month months year years mile miles foot feet inch inches pound pounds ounce ounces dollar dollars euro euros cent cents percent degree degrees meter meters metre metres kilometer kilometers litre litres liter liters gram grams kilogram kilograms".split())
 NUMBER, NAME, UNIT = 1, 2, 3  # slots, as token numbers
 
 _NUMBER = re.compile(r"[+\-]?[$€£]?\d[\d.,:/]*(?:%|[a-z]{1,2})?")
+_SPREAD = np.uint64(0x9E3779B97F4A7C15)
 _EDGE = "".join(map(chr, range(33, 48))) + ":;<=>?@[\\]^_`{|}~“”‘’«»…–—¿¡"
-_memory: dict[str, int] = {}  # word -> its place in the two arrays
-_known = [np.zeros(1024, np.int64), np.zeros((1024, 3), bool)]
-
-
 def token_of(word: str) -> tuple[int, bool, bool, bool]:
     """(token, capitalised, ends a sentence, may be a unit); token 0: punctuation alone."""
     core = word.strip(_EDGE)
@@ -52,89 +53,159 @@ def token_of(word: str) -> tuple[int, bool, bool, bool]:
     return xxhash.xxh3_64_intdigest(low) >> 1 | 4, core[0].isupper() and not core.isupper(), ends, low in UNITS
 
 
-def canonical(text: str) -> tuple[np.ndarray, np.ndarray, list[str]]:
-    """(tokens, index of each token's word, words): slots and literals in a row, punctuation left out."""
-    words = text.split()
-    if not words:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64), words
-    if len(_memory) > MEMORY:
-        _memory.clear()
-    found = list(map(_memory.get, words))
-    if None in found:
-        for w in {w for w, f in zip(words, found) if f is None}:
-            i = len(_memory)
-            if i == len(_known[0]):
-                _known[:] = [np.concatenate([x, np.zeros_like(x)]) for x in _known]
-            _known[0][i], *_known[1][i] = token_of(w)
-            _memory[w] = i
-        found = list(map(_memory.__getitem__, words))
-    place = np.array(found)
-    token, (capital, ends, unit) = _known[0][place], _known[1][place].T
-    at = np.flatnonzero(token)
-    token, capital, ends, unit = token[at], capital[at], ends[at], unit[at]
-    if not len(at):
-        return token, at, words
-    begins = np.append(True, ends[:-1])
-    token[unit & np.append(False, token[:-1] == NUMBER)] = UNIT
-    token[capital & ~begins & (token > UNIT)] = NAME
-    return token, at, words
-
-
-def joined_names(token: np.ndarray) -> np.ndarray:
-    """Which tokens begin an element where runs of names are one."""
-    return np.append(True, (token[1:] != NAME) | (token[:-1] != NAME))[: len(token)]
-
-
-def windows(text: str | None, screen: np.ndarray | None = None, widths: tuple[int, ...] = ()) -> tuple[list[int], list[list[int]], list[list[str]], int]:
-    """(hash, ends of elements, slot values) of the windows, and the number of tokens.
-
-    A window is WINDOW elements, or all where there are fewer; the ends are its first token and the token after each element. Elements
+class Words:
+    """Token, capitalised, ends a sentence and may be a unit, of every word met so far."""
+
+    def __init__(self):
+        self.token, self.marks, self.count = np.zeros(1 << 12, np.int64), np.zeros((1 << 12, 3), bool), 0
+        self.memory = ByteMemory(MEMORY, self._learn, self._keep)
+
+    def _store(self, token: np.ndarray, marks: np.ndarray) -> None:
+        after = self.count + len(token)
+        self.token, self.marks = grown(self.token, after), grown(self.marks, after)
+        self.token[self.count : after], self.marks[self.count : after] = token, marks
+        self.count = after
+
+    def _learn(self, words: list[bytes]) -> None:
+        got = [token_of(w.decode()) for w in words]
+        self._store(np.array([g[0] for g in got], np.int64), np.array([g[1:] for g in got], bool).reshape(-1, 3))
+
+    def _keep(self, places: np.ndarray) -> None:
+        token, marks = self.token[places], self.marks[places]
+        self.token, self.marks, self.count = np.zeros(1 << 12, np.int64), np.zeros((1 << 12, 3), bool), 0
+        self._store(token, marks)
+
+
+_words: list[Words] = []
+_BLANK = np.zeros(256, bool)
+_BLANK[[9, 10, 11, 12, 13, 28, 29, 30, 31, 32]] = True
+
+
+class Canonical:
+    """The tokens of texts in a row, slots and literals, punctuation left out; owner is the text of each."""
+
+    def __init__(self, texts: list[str]):
+        if not _words:
+            _words.append(Words())
+        known = _words[0]
+        self.batch = b = Batch(texts)
+        blank = _BLANK[b.raw]
+        other = np.unique(b.text_at(np.flatnonzero(odd_space(b) & ~blank)))
+        if len(other):  # white space of other scripts, if it is some
+            texts = list(texts)
+            for i in other.tolist():
+                texts[i] = " ".join(texts[i].split())
+            self.batch = b = Batch(texts)
+            blank = _BLANK[b.raw]
+        before = np.append(True, blank[:-1]) if b.total else blank
+        before[b.firsts[b.sizes > 0]] = True
+        starts = np.flatnonzero(~blank & before)
+        after = np.append(blank[1:], True) if b.total else blank
+        after[b.ends[b.sizes > 0] - 1] = True
+        lengths = np.flatnonzero(~blank & after) + 1 - starts
+        place = known.memory.places(b, starts, lengths)
+        token, (capital, ends, unit) = known.token[place], known.marks[place].T
+        at = np.flatnonzero(token)
+        token, capital, ends, unit = token[at], capital[at], ends[at], unit[at]
+        self.starts, self.lengths, self.owner = starts[at], lengths[at], b.text_at(starts[at])
+        if len(at):
+            alone = np.append(True, self.owner[1:] != self.owner[:-1])
+            begins = alone | np.append(True, ends[:-1])
+            token[unit & ~alone & np.append(False, token[:-1] == NUMBER)] = UNIT
+            token[capital & ~begins & (token > UNIT)] = NAME
+        self.token = token
+        #: First token of each text, and the number of all.
+        self.bounds = np.searchsorted(self.owner, np.arange(len(texts) + 1))
+
+    def value(self, start: int, stop: int) -> str:
+        """What the tokens of an element say."""
+        return " ".join(self.batch.data[a : a + n].decode().strip(_EDGE).lower() for a, n in zip(self.starts[start:stop].tolist(), self.lengths[start:stop].tolist()))
+
+    def joined_names(self) -> np.ndarray:
+        """Which tokens begin an element where runs of names are one."""
+        first = np.ones(len(self.token), bool)
+        first[1:] = (self.token[1:] != NAME) | (self.token[:-1] != NAME) | (self.owner[1:] != self.owner[:-1])
+        return first
+
+
+@dataclass
+class Screen:
+    """Bitmaps of the literals and of the windows of all items, and the widths below WINDOW that occur."""
+
+    tokens: np.ndarray
+    windows: np.ndarray
+    widths: tuple[int, ...]
+
+
+def _on(bits: np.ndarray, number: np.ndarray) -> np.ndarray:
+    at = number % BITMAP_BITS
+    return ((bits[at >> 3] >> (at & 7)) & 1).astype(bool)
+
+
+Window = tuple[int, int, list[int], list[str]]  # text, hash, ends of elements, slot values
+
+
+def windows(texts: list[str | None], screen: Screen | None = None) -> tuple[list[Window], list[int]]:
+    """The windows of every text, and its number of tokens.
+
+    A window is WINDOW elements, or all where there are fewer; its ends are its first token and the token after each element. Elements
     are tokens, and once more with runs of names as one, in the windows that hold a run. A shorter window without a
-    literal is its values, not its slots. screen, widths: a bitmap, and the widths below WINDOW to read as well;
-    windows holding a literal whose bit isn't set are left out.
+    literal is its values, not its slots. With a screen, windows of the widths in it are read as well, and those
+    whose bits aren't set are left out: of a literal, then of the window.
     """
-    token, at, words = canonical(text or "")
-    n = len(token)
-    hashes: list[int] = []
-    ends: list[list[int]] = []
-    slots: list[list[str]] = []
-    if not n:
-        return hashes, ends, slots, 0
-    first = joined_names(token)
-    for bounds in (np.arange(n + 1),) if first.all() else (np.arange(n + 1), np.append(np.flatnonzero(first), n)):
-        kinds, runs = token[bounds[:-1]], np.cumsum(np.append(0, np.diff(bounds) > 1))
-        m = len(kinds)
-        ok = np.ones(m, bool)
-        if screen is not None:
-            bit = kinds % BITMAP_BITS
-            ok = (kinds <= UNIT) | ((screen[bit >> 3] >> (bit & 7)) & 1).astype(bool)
-        good = np.cumsum(np.append(0, ok))
-        for width in (min(WINDOW, m),) if screen is None else (*widths, WINDOW):
-            take = good[width:] - good[:-width] == width
-            if m < n:
+    c = Canonical([t or "" for t in texts])
+    n = np.diff(c.bounds)
+    out: list[Window] = []
+    first = c.joined_names()
+    for joined in (False, True)[: 1 + (not first.all())]:
+        edges = np.flatnonzero(first) if joined else np.arange(len(first))
+        kinds, owner = c.token[edges], c.owner[edges]
+        stops = np.append(edges[1:], len(first))
+        runs = np.append(0, np.cumsum(stops - edges > 1))
+        good = np.append(0, np.cumsum((kinds <= UNIT) | _on(screen.tokens, kinds))) if screen else np.arange(len(kinds) + 1)
+        m = np.diff(np.searchsorted(owner, np.arange(len(texts) + 1)))  # elements of each text
+        for width in (*screen.widths, WINDOW) if screen else range(1, WINDOW + 1):
+            if len(kinds) < width:
+                continue
+            take = (good[width:] - good[:-width] == width) & (owner[width - 1 :] == owner[: len(owner) - width + 1])
+            if not screen and width < WINDOW:
+                take &= m[owner[: len(take)]] == width
+            if joined:
                 take &= runs[width:] > runs[:-width]
-            for s in np.flatnonzero(take).tolist():
-                part, edge = kinds[s : s + width], bounds[s : s + width + 1].tolist()
-                values = [" ".join(words[at[i]].strip(_EDGE).lower() for i in range(edge[j], edge[j + 1])) for j in np.flatnonzero(part <= UNIT).tolist()]
-                raw = part.tobytes() + (" ".join(values).encode("utf-8", "surrogatepass") if len(values) == width < WINDOW else b"")
-                hashes.append(xxhash.xxh3_64_intdigest(raw) - (1 << 63))
-                ends.append(edge)
-                slots.append(values)
-    return hashes, ends, slots, n
-
-
-def _explode(df: DataFrame, id_col: str, text_col: str, screen: np.ndarray | None, widths: tuple[int, ...] = ()) -> DataFrame:
+            at = np.flatnonzero(take)
+            part = kinds[at[:, None] + np.arange(width)]
+            code = np.full(len(at), width, np.uint64)
+            with np.errstate(over="ignore"):
+                for i in range(width):
+                    code = mix(code * _SPREAD + part[:, i].astype(np.uint64))
+            slots = part <= UNIT
+            bare = slots.all(axis=1) & (width < WINDOW)
+            values: dict[int, list[str]] = {}
+
+            def said(i: int) -> list[str]:
+                e = at[i] + np.flatnonzero(slots[i])  # noqa: B023
+                return [c.value(x, y) for x, y in zip(edges[e].tolist(), stops[e].tolist())]  # noqa: B023
+
+            for i in np.flatnonzero(bare).tolist():
+                values[i] = said(i)
+                code[i] = xxhash.xxh3_64_intdigest(" ".join(values[i]).encode("utf-8", "surrogatepass"), width)
+            code = code.view(np.int64)
+            for i in (np.flatnonzero(_on(screen.windows, code)) if screen else np.arange(len(at))).tolist():
+                s, t = at[i], int(owner[at[i]])
+                ends = np.append(edges[s : s + width], stops[s + width - 1]) - c.bounds[t]
+                out.append((t, int(code[i]), ends.tolist(), values[i] if i in values else said(i)))
+    return out, n.tolist()
+
+
+def _explode(df: DataFrame, id_col: str, text_col: str, screen: Screen | None) -> DataFrame:
     kind = df.schema[id_col].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in cuts_of(batch, 1):
-                cols: list[list] = [[], [], [], [], []]
-                for key, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
-                    h, e, s, n = windows(text, screen, widths)
-                    for c, v in zip(cols, ([key] * len(h), h, e, s, [n] * len(h))):
-                        c += v
-                yield pa.RecordBatch.from_arrays([pa.array(cols[0], part.schema.field(0).type), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.list_(pa.int32())), pa.array(cols[3], pa.list_(pa.string())), pa.array(cols[4], pa.int64())], names=["k", "h", "ends", "slots", "n"])
+                found, n = windows(part.column(1).to_pylist(), screen)
+                text = [w[0] for w in found]
+                yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(text, pa.int64())), pa.array([w[1] for w in found], pa.int64()), pa.array([w[2] for w in found], pa.list_(pa.int32())), pa.array([w[3] for w in found], pa.list_(pa.string())), pa.array([n[t] for t in text], pa.int64())], names=["k", "h", "ends", "slots", "n"])
 
     return df.select(F.col(id_col).alias("k"), F.col(text_col).cast("string").alias("t")).where("t IS NOT NULL").mapInArrow(run, f"k {kind}, h long, ends array<int>, slots array<string>, n long")
 
@@ -204,29 +275,31 @@ def alignment(met: list[Met]) -> tuple[int, bool]:
     return found
 
 
-def benchmark_screen(bench: DataFrame, text_col: str) -> tuple[np.ndarray, tuple[int, ...]]:
-    """Bitmap of the literals of all items, BITMAP_BITS / 8 bytes, gathered as at most so many set bits; the items' widths below WINDOW."""
+def benchmark_screen(bench: DataFrame, text_col: str) -> Screen:
+    """The screen of all items: two bitmaps of BITMAP_BITS / 8 bytes, gathered as their set bytes, and widths below WINDOW."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits, short = np.zeros(BITMAP_BITS // 8, np.uint8), set()
+        bits, short = np.zeros((2, BITMAP_BITS // 8), np.uint8), set()
         for batch in batches:
-            for text in batch.column(0).to_pylist():
-                token = canonical(text or "")[0]
-                short |= {w for w in (len(token), int(joined_names(token).sum())) if 0 < w < WINDOW}
-                bit = np.unique(token % BITMAP_BITS)
-                np.bitwise_or.at(bits, bit >> 3, (1 << (bit & 7)).astype(np.uint8))
-        some = np.flatnonzero(bits)
-        # a width is a place below 0
-        at, x = np.append(some, [-w for w in sorted(short)]), np.append(bits[some], np.ones(len(short)))
-        yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int64)), pa.array(x.astype(np.int32))], names=["at", "x"])
-
-    out, widths = np.zeros(BITMAP_BITS // 8, np.uint8), []
-    for r in bench.select(F.col(text_col).cast("string").alias("t")).mapInArrow(run, "at long, x int").groupBy("at").agg(F.bit_or("x").alias("x")).collect():
-        if r["at"] < 0:
-            widths.append(-r["at"])
+            for part in cuts_of(batch, 0):
+                texts = [t or "" for t in part.column(0).to_pylist()]
+                c = Canonical(texts)
+                found, _ = windows(texts)
+                short |= {len(w[2]) - 1 for w in found if len(w[2]) <= WINDOW}
+                for kind, numbers in enumerate((c.token, np.array([w[1] for w in found], np.int64))):
+                    bit = np.unique(numbers % BITMAP_BITS)
+                    np.bitwise_or.at(bits[kind], bit >> 3, (1 << (bit & 7)).astype(np.uint8))
+        kind, at = np.nonzero(bits)
+        rows = [(kind, at, bits[kind, at]), (np.full(len(short), 2), np.array(sorted(short), int), np.ones(len(short)))]  # kind 2: a width
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x).astype(t)) for x, t in zip(zip(*rows), (np.int32, np.int64, np.int32))], names=["kind", "at", "x"])
+
+    out, widths = np.zeros((2, BITMAP_BITS // 8), np.uint8), []
+    for r in bench.select(F.col(text_col).cast("string").alias("t")).mapInArrow(run, "kind int, at long, x int").groupBy("kind", "at").agg(F.bit_or("x").alias("x")).collect():
+        if r["kind"] == 2:
+            widths.append(r["at"])
         else:
-            out[r["at"]] = r["x"]
-    return out, tuple(sorted(widths))
+            out[r["kind"], r["at"]] = r["x"]
+    return Screen(out[0], out[1], tuple(sorted(widths)))
 
 
 def leaks(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", min_share: float = MIN_SHARE, min_run: int = MIN_RUN) -> DataFrame:
@@ -236,9 +309,9 @@ def leaks(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", text_col: s
     without words is never found; items of fewer than WINDOW words are one window, found anywhere in a document where the whole
     of it is; if they are slots alone, with their own values only. Rows that repeat an id count as one document. Documents whose id is null are not reported.
     """
-    screen, widths = benchmark_screen(bench, item_text_col)
+    screen = benchmark_screen(bench, item_text_col)
     of_items = _explode(bench, item_col, item_text_col, None).select(F.col("k").alias("item"), "h", F.col("ends").alias("item_ends"), F.col("slots").alias("item_slots"), F.col("n").alias("item_tokens"))
-    of_docs = _explode(docs.where(F.col(id_col).isNotNull()), id_col, text_col, screen, widths).select(F.col("k").alias("doc"), "h", "ends", "slots")
+    of_docs = _explode(docs.where(F.col(id_col).isNotNull()), id_col, text_col, screen).select(F.col("k").alias("doc"), "h", "ends", "slots")
     # one row per document, window and place; the items' side has a row per window of the benchmark
     met = of_docs.join(of_items, "h").groupBy("doc", "item").agg(F.max("item_tokens").alias("item_tokens"), F.collect_list(F.struct("item_ends", "ends", "item_slots", "slots")).alias("met"))
     kinds = [f"{c} {met.schema[c].dataType.simpleString()}" for c in ("doc", "item")]
