@@ -64,47 +64,66 @@ def bands(percent: int = PERCENT, upto: int = 1 << 40) -> list[tuple[int, int]]:
     while low < upto:
         after = max(low + 1, int(low * BAND_RATIO))
         most = 2 * (after - 1) * (100 - percent) // (100 + percent)
-        out.append((low, most + 1 + 2 * (most > 0) + (most + 1) // 16))
+        out.append((low, most + 1 + 2 * (most > 0) + (most + 1) // 8))
         low = after
     return out
 
 
+def own_bands(n: int, layout: list[tuple[int, int]], percent: int) -> list[tuple[int, int, int]]:
+    """(band, blocks, most shingles by which linked sets of the band differ) for a set of n: its own, and the next if larger partners may be there."""
+    own = int(np.searchsorted(np.array([b[0] for b in layout]), n, side="right")) - 1
+    each = [band for band in (own, own + 1) if band == own or 100 * n >= percent * layout[band][0]]
+    return [(band, layout[band][1], 2 * (layout[band + 1][0] - 1) * (100 - percent) // (100 + percent)) for band in each]
+
+
+def block_of(s: np.ndarray, blocks: int) -> np.ndarray:
+    return ((s >> np.uint64(24)) % np.uint64(blocks)).astype(np.int64)
+
+
 def keys_of(s: np.ndarray, layout: list[tuple[int, int]], percent: int = PERCENT) -> np.ndarray:
-    """Join keys of a set in its own band and, where larger partners may be there, in the next one.
+    """Join keys of a set in its bands; the lowest bit is the band's.
 
     Empty blocks give no key: sets that agree only in empty blocks have more of these than the layout adds to the
     difference allowed for, and such sets alone give keys for them too.
     """
-    n = len(s)
-    own = int(np.searchsorted(np.array([b[0] for b in layout]), n, side="right")) - 1
     out = []
     with np.errstate(over="ignore"):
-        for band in (own, own + 1):
-            low, blocks = layout[band]
-            if band > own and 100 * n < percent * low:
-                continue
-            most = 2 * (layout[band + 1][0] - 1) * (100 - percent) // (100 + percent)
-            block = ((s >> np.uint64(24)) % np.uint64(blocks)).astype(np.int64)
+        for band, blocks, most in own_bands(len(s), layout, percent):
+            block = block_of(s, blocks)
             order = np.argsort(block, kind="stable")
             at = block[order]
             starts = np.flatnonzero(np.append(True, at[1:] != at[:-1]))
             word = np.bitwise_xor.reduceat(mix(s[order] + _ODD1), starts)
             which = at[starts]
-            if blocks - len(which) > blocks - most - 1:
+            if len(which) <= most:
                 empty = np.setdiff1d(np.arange(blocks), which)
                 which, word = np.concatenate([which, empty]), np.concatenate([word, np.zeros(len(empty), np.uint64)])
-            out.append(mix(word ^ mix((np.uint64(band) << np.uint64(40)) + which.astype(np.uint64) + np.uint64(1))))
+            key = mix(word ^ mix((np.uint64(band) << np.uint64(40)) + which.astype(np.uint64) + np.uint64(1)))
+            out.append(key & ~np.uint64(1) | np.uint64(band & 1))
     return np.concatenate(out)
 
 
+def spares(s: np.ndarray, layout: list[tuple[int, int]], percent: int = PERCENT) -> list[int]:
+    """How many of a set's keys are spare, by the lowest bit of the key.
+
+    Linked sets agree in blocks - most blocks of a band at least, of which as many may be without a key as are empty. So they
+    share blocks - most - empty keys, and of these all but one may be left out: the same ones of both sets, the last in any one order of keys.
+    """
+    out = [0, 0]
+    for band, blocks, most in own_bands(len(s), layout, percent):
+        out[band & 1] = max(0, len(np.unique(block_of(s, blocks))) - most - 1)
+    return out
+
+
 def parity_bits(s: np.ndarray, bits: int = SKETCH_BITS) -> np.ndarray:
     """The set's parity sketch: every shingle turns one of the bits; as 64-bit numbers."""
     odd = np.bincount((s % np.uint64(bits)).astype(np.int64), minlength=bits) & 1
     return np.packbits(odd.astype(np.uint8)).view(np.int64)
 
 
-def _sets(docs: DataFrame, ids: str, text: str, screen: np.ndarray, words: int) -> DataFrame:
-    """id, n, sketch, set of the documents whose bit is in the screen."""
+def _sets(docs: DataFrame, ids: str, text: str, screen: np.ndarray, words: int, percent: int) -> DataFrame:
+    """id, n, spare keys by band, sketch, set of the documents whose bit is in the screen."""
+    layout = bands(percent)
     kind = docs.schema[ids].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -114,9 +133,9 @@ def _sets(docs: DataFrame, ids: str, text: str, screen: np.ndarray, words: int)
             for part in cuts_of(batch, 1):
                 sets = [shingles(t, words) for t in part.column(1).to_pylist()]
                 bits = np.array([parity_bits(s) for s in sets], np.int64).reshape(len(sets), len(SKETCH))
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), *[pa.array(x) for x in bits.T.copy()], pa.array([parity_bits(s, SCREEN_BITS) for s in sets], pa.list_(pa.int64())), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], names=["id", "n", *SKETCH, "screen", "s"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([spares(s, layout, percent) if len(s) else [0, 0] for s in sets], pa.list_(pa.int32())), *[pa.array(x) for x in bits.T.copy()], pa.array([parity_bits(s, SCREEN_BITS) for s in sets], pa.list_(pa.int64())), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], names=["id", "n", "spare", *SKETCH, "screen", "s"])
 
-    return docs.where(F.col(ids).isNotNull()).select(F.col(ids).alias("id"), F.col(text).cast("string").alias("t"), F.pmod(F.xxhash64(ids), F.lit(BITMAP_BITS)).alias("bit")).mapInArrow(run, f"id {kind}, n long, {', '.join(f'{x} long' for x in SKETCH)}, screen array<long>, s array<long>")
+    return docs.where(F.col(ids).isNotNull()).select(F.col(ids).alias("id"), F.col(text).cast("string").alias("t"), F.pmod(F.xxhash64(ids), F.lit(BITMAP_BITS)).alias("bit")).mapInArrow(run, f"id {kind}, n long, spare array<int>, {', '.join(f'{x} long' for x in SKETCH)}, screen array<long>, s array<long>")
 
 
 def bitmap_of(ids: DataFrame, col: str) -> np.ndarray:
@@ -187,7 +206,7 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     release(docs.sparkSession)
     seen = slim
 
-    sets = stage(_sets(docs, id_col, text_col, bitmap_of(met, "rep"), words), "sets")
+    sets = stage(_sets(docs, id_col, text_col, bitmap_of(met, "rep"), words, percent), "sets")
     votes = stage(met.where("rep <> pivot").groupBy(F.col("rep").alias("a"), F.col("pivot").alias("b")).agg(F.count("*").alias("n")), "votes")
     release(docs.sparkSession)
     # first the pivot that a class meets most often, then the pivots of other components, then the rest of a bucket
@@ -201,8 +220,11 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     members = stage(_marked(met.select("key", "rep"), comps, "rep"), "members")
     drop_staged(met)
     by_comp = members.groupBy("key", "c_rep").agg(F.count("*").alias("n"))
-    mixed = by_comp.groupBy("key").agg(F.count("*").alias("m"), F.max_by("c_rep", F.struct("n", "c_rep")).alias("top")).where("m > 1").select("key", "top")
-    inside = stage(members.join(mixed, "key"), "mixed")
+    mixed = by_comp.groupBy("key").agg(F.count("*").alias("m"), F.max_by("c_rep", F.struct("n", "c_rep")).alias("top"), F.sum("n").alias("size")).where("m > 1").select("key", "top", "size")
+    # a linked pair of two components meets in mixed buckets alone: each class leaves out its spare keys, those of the largest buckets
+    rank = F.row_number().over(Window.partitionBy("rep", F.col("key").bitwiseAND(F.lit(1))).orderBy(F.desc("size"), "key"))
+    kept = members.join(mixed, "key").join(sets.select(F.col("id").alias("rep"), "spare"), "rep").withColumn("rank", rank).where(F.col("rank") > F.element_at("spare", (F.col("key").bitwiseAND(F.lit(1)) + 1).cast("int")))
+    inside = stage(kept.select("key", "rep", "c_rep", "top"), "mixed")
     drop_staged(members)
     release(docs.sparkSession)
     rest = _sketched(inside.where("c_rep <> top").select("key", F.col("rep").alias("a"), F.col("c_rep").alias("c_a"), "top"), sets, "a")
@@ -221,11 +243,17 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """The rows of docs whose id is their component's, once each; rows without an id or without words all stay."""
+    """The rows of docs whose id is their component's, once each; rows without an id or without words all stay.
+
+    Of rows that repeat an id, which count as one document, the least by its columns in order stays. Only ids are shuffled to find
+    such rows, not texts.
+    """
     found = similar_components(docs, id_col, text_col, words, percent).where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("__gone")).distinct()
-    named = docs.where(F.col(id_col).isNotNull())
-    named = named.join(found, named[id_col] == F.col("__gone"), "left_anti").dropDuplicates([id_col])
-    return named.unionByName(docs.where(F.col(id_col).isNull()))
+    twice = docs.where(F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("__twice")).agg(F.count("*").alias("__n")).where("__n > 1").select("__twice")
+    left = docs.join(found, docs[id_col] == F.col("__gone"), "left_anti")
+    once = left.join(twice, left[id_col] == F.col("__twice"), "left_anti")
+    least = left.join(twice, left[id_col] == F.col("__twice"), "left_semi").groupBy(id_col).agg(F.min(F.struct(*docs.columns)).alias("__row")).select("__row.*")
+    return once.unionByName(least)
 
 
 def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
