@@ -74,12 +74,15 @@ def bary(t: np.ndarray, p: np.ndarray) -> np.ndarray:
     Their least one belongs to the face through which the segment from the centre to p leaves: seen from the centre, all four
     are equal, so the first plane crossed is that of the least.
     """
-    out = np.empty(t.shape[:1] + (4,), np.int64)
-    for s in range(4):
-        q = t.copy()
-        q[:, s] = p
-        u, v, w = q[:, 1] - q[:, 0], q[:, 2] - q[:, 0], q[:, 3] - q[:, 0]
-        out[:, s] = (u * np.cross(v, w)).sum(axis=1)
+    r = t - np.asarray(p, np.int64).reshape(-1, 1, 3)
+    a, b = _across(r[:, 2], r[:, 3]), _across(r[:, 0], r[:, 1])
+    return np.stack([(r[:, 1] * a).sum(axis=1), -(r[:, 0] * a).sum(axis=1), (r[:, 3] * b).sum(axis=1), -(r[:, 2] * b).sum(axis=1)], axis=1)
+
+
+def _across(u: np.ndarray, v: np.ndarray) -> np.ndarray:
+    out = np.empty_like(u)
+    for i, j, k in ((0, 1, 2), (1, 2, 0), (2, 0, 1)):
+        out[..., i] = u[..., j] * v[..., k] - u[..., k] * v[..., j]
     return out
 
 
@@ -89,21 +92,25 @@ def _apart(axis: np.ndarray, points: np.ndarray, low: np.ndarray, high: np.ndarr
     return ((along.max(axis=2) < np.minimum(a, b).sum(axis=2)) | (along.min(axis=2) > np.maximum(a, b).sum(axis=2))).any(axis=1)
 
 
-def _hits(points: np.ndarray, normals: np.ndarray, edges: np.ndarray, low: np.ndarray, high: np.ndarray) -> np.ndarray:
+def _hits(points: np.ndarray, normals, edges, low: np.ndarray, high: np.ndarray) -> np.ndarray:
+    """normals and edges are functions of points; they are computed only where boxes meet and no corner lies in the box."""
     ok = ((points.min(axis=1) <= high) & (points.max(axis=1) >= low)).all(axis=1)
     some = np.flatnonzero(ok)
+    open_ = ~((points[some] >= low[some, None]) & (points[some] <= high[some, None])).all(axis=2).any(axis=1)
+    some = some[open_]
     if len(some):
-        e, zero = edges[some], np.zeros(edges[some].shape[:2], np.int64)
+        t = points[some]
+        e = edges(t)
+        zero = np.zeros(e.shape[:2], np.int64)
         prods = [np.stack(x, axis=2) for x in ((zero, -e[:, :, 2], e[:, :, 1]), (e[:, :, 2], zero, -e[:, :, 0]), (-e[:, :, 1], e[:, :, 0], zero))]
-        ok[some] &= ~_apart(np.concatenate([normals[some], *prods], axis=1), points[some], low[some], high[some])
+        ok[some] = ~_apart(np.concatenate([normals(t), *prods], axis=1), t, low[some], high[some])
     return ok
 
 
 def hits_box(t: np.ndarray, low: np.ndarray, high: np.ndarray) -> np.ndarray:
     low, high = np.broadcast_to(low, (len(t), 3)), np.broadcast_to(high, (len(t), 3))
-    normals = np.stack([np.cross(t[:, b] - t[:, a], t[:, c] - t[:, a]) for a, b, c in combinations(range(4), 3)], axis=1)
-    edges = np.stack([t[:, b] - t[:, a] for a, b in combinations(range(4), 2)], axis=1)
-    return _hits(t, normals, edges, low, high)
+    normals = lambda t: np.stack([_across(t[:, b] - t[:, a], t[:, c] - t[:, a]) for a, b, c in combinations(range(4), 3)], axis=1)
+    return _hits(t, normals, lambda t: np.stack([t[:, b] - t[:, a] for a, b in combinations(range(4), 2)], axis=1), low, high)
 
 
 def face_hits_box(t: np.ndarray, slot: np.ndarray, low: np.ndarray, high: np.ndarray) -> np.ndarray:
@@ -111,5 +118,4 @@ def face_hits_box(t: np.ndarray, slot: np.ndarray, low: np.ndarray, high: np.nda
     others = np.array([[j for j in range(4) if j != s] for s in range(4)])[slot]
     f = np.take_along_axis(t, others[:, :, None], axis=1)
     low, high = np.broadcast_to(low, (len(t), 3)), np.broadcast_to(high, (len(t), 3))
-    edges = np.stack([f[:, 1] - f[:, 0], f[:, 2] - f[:, 1], f[:, 0] - f[:, 2]], axis=1)
-    return _hits(f, np.cross(edges[:, 0], edges[:, 1])[:, None, :], edges, low, high)
+    return _hits(f, lambda f: _across(f[:, 1] - f[:, 0], f[:, 2] - f[:, 1])[:, None, :], lambda f: np.stack([f[:, 1] - f[:, 0], f[:, 2] - f[:, 1], f[:, 0] - f[:, 2]], axis=1), low, high)

@@ -2,18 +2,18 @@
 
 from __future__ import annotations
 
-from heapq import heappop, heappush
-
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from meshspark.operators.store import MeshStore, dual_edges
-from meshspark.plans.runtime import stage
+from meshspark.functions.curve import hilbert_col
+from meshspark.operators import multilevel
+from meshspark.operators.store import COORDS, MeshStore, center4, dual_edges, relabel
+from meshspark.plans.runtime import drop_staged, stage
 
-#: Share of a page that growth fills, so that refinement has room to move elements.
-FILL, PASSES = 0.96, 3
+#: Vertices of the contracted graph from which first-level parts come: a fixed size, whatever the mesh.
+GRAPH_VERTICES = 200_000
 
 
 def dual(store: MeshStore) -> DataFrame:
@@ -31,79 +31,61 @@ def weight(edges: DataFrame, features: DataFrame, share: float = 1.0) -> DataFra
     return edges.join(inner.withColumn("in", F.lit(True)), ["src", "dst"], "left").select("src", "dst", F.when(F.col("in"), 1 + more).otherwise(1).cast("long").alias("w"))
 
 
-def grow(n: int, src: np.ndarray, dst: np.ndarray, w: np.ndarray, capacity: int) -> np.ndarray:
-    """Part of each vertex, at most `capacity` in a part: regions grow from the first free vertex along the heaviest
-    connection, then vertices on borders move to the part they are tied to most, where there is room."""
-    a, b, ww = np.concatenate([src, dst]), np.concatenate([dst, src]), np.concatenate([w, w])
-    order = np.argsort(a, kind="stable")
-    b, ww = b[order].tolist(), ww[order].tolist()
-    at = np.searchsorted(a[order], np.arange(n + 1)).tolist()
-    part, heavy = [-1] * n, np.zeros(n)
-    np.maximum.at(heavy, a, np.concatenate([w, w]))
-    fill, now, room = max(1, int(capacity * FILL)), -1, 0
-    for start in np.argsort(-heavy, kind="stable").tolist():
-        if part[start] >= 0:
-            continue
-        heap, tie = [(0, start)], {start: 0}
-        while heap:
-            _, v = heappop(heap)
-            if part[v] >= 0:
-                continue
-            if not room:
-                now, room = now + 1, fill
-                heap, tie = [], {}
-            part[v] = now
-            room -= 1
-            for k in range(at[v], at[v + 1]):
-                u = b[k]
-                if part[u] < 0:
-                    tie[u] = tie.get(u, 0) + ww[k]
-                    heappush(heap, (-tie[u], u))
-            if not room:  # the next region starts beside this one
-                heap = heap[:1]
-    size = np.bincount(part, minlength=now + 1).tolist()
-    for _ in range(PASSES):
-        moved = 0
-        for v in range(n):
-            ties: dict[int, int] = {}
-            for k in range(at[v], at[v + 1]):
-                ties[part[b[k]]] = ties.get(part[b[k]], 0) + ww[k]
-            own = ties.get(part[v], 0)
-            best = max(ties.items(), key=lambda e: (e[1], -e[0]), default=(part[v], own))
-            if best[1] > own and size[best[0]] < capacity:
-                size[part[v]] -= 1
-                size[best[0]] += 1
-                part[v] = best[0]
-                moved += 1
-        if not moved:
-            break
-    return np.array(part)
-
-
-def partition(store: MeshStore, edges: DataFrame, capacity: int) -> DataFrame:
-    """(pos, page): every block of the curve order is partitioned by itself, so a kernel holds one block; pages in order of their least position."""
-    block = F.expr(f"src div {store.block}")
-    inside = edges.where(f"src div {store.block} = dst div {store.block}").withColumn("block", block)
-    every = store.blocks.select("block", "pos")
+def chunks(store: MeshStore, edges: DataFrame, first: str = "curve") -> DataFrame:
+    """(pos, chunk) of the memory-sized first-level parts: blocks of the curve order, or parts of the graph itself.
+
+    For the latter, runs of consecutive positions are contracted until GRAPH_VERTICES are left; that graph, with summed edge weights, is
+    partitioned by one task, and what it gives is a table of that fixed size.
+    """
+    every = store.blocks.select("pos")
+    if first == "curve":
+        return every.withColumn("chunk", F.expr(f"pos div {store.block}"))
+    run = max(1, -(-store.count // GRAPH_VERTICES))
+    vertices, most = -(-store.count // run), max(1, store.block // run)
+    between = edges.groupBy(F.expr(f"src div {run}").alias("src"), F.expr(f"dst div {run}").alias("dst")).agg(F.sum("w").alias("w")).where("src <> dst")
+
+    def split(t: pd.DataFrame) -> pd.DataFrame:
+        part = multilevel.parts(vertices, t["src"].to_numpy(), t["dst"].to_numpy(), t["w"].to_numpy(), most)
+        return pd.DataFrame({"vertex": np.arange(vertices), "chunk": part})
+
+    made = stage(between.groupBy(F.lit(0)).applyInPandas(split, "vertex long, chunk long"), "chunks")
+    return every.join(F.broadcast(made), F.expr(f"pos div {run}") == F.col("vertex")).select("pos", "chunk")
+
+
+def partition(store: MeshStore, edges: DataFrame, capacity: int, first: str = "curve") -> DataFrame:
+    """(pos, page): every first-level part is partitioned by itself, so a kernel holds one; pages are in order of their least position."""
+    of = stage(chunks(store, edges, first), "of")
+    a, b = of.select(F.col("pos").alias("src"), "chunk"), of.select(F.col("pos").alias("dst"), F.col("chunk").alias("other"))
+    inside = edges.join(a, "src").join(b, "dst").where("chunk = other").select("other", "src", "dst", "w")
 
     def run(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         pos = np.sort(left["pos"].to_numpy())
-        first = pos[0] if len(pos) else 0
-        part = grow(len(pos), right["src"].to_numpy() - first, right["dst"].to_numpy() - first, right["w"].to_numpy(), capacity)
-        return pd.DataFrame({"pos": pos, "block": int(key[0]), "part": part})
-
-    parts = stage(every.groupBy("block").cogroup(inside.groupBy("block")).applyInPandas(run, "pos long, block long, part long"), "parts")
-    pages = parts.groupBy("block", "part").agg(F.min("pos").alias("at"))
-    # numbers run on from block to block; windows stay inside one
-    before = pages.groupBy("block").agg(F.count("*").alias("n")).withColumn("before", F.coalesce(F.sum("n").over(Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    ranked = pages.withColumn("r", F.row_number().over(Window.partitionBy("block").orderBy("at")) - 1).join(F.broadcast(before), "block")
-    return parts.join(ranked.select("block", "part", (F.col("before") + F.col("r")).alias("page")), ["block", "part"]).select("pos", "page")
+        part = multilevel.parts(len(pos), np.searchsorted(pos, right["src"].to_numpy()), np.searchsorted(pos, right["dst"].to_numpy()), right["w"].to_numpy(), capacity)
+        return pd.DataFrame({"pos": pos, "chunk": int(key[0]), "part": part})
+
+    parts = stage(of.groupBy("chunk").cogroup(inside.groupBy("other")).applyInPandas(run, "pos long, chunk long, part long"), "parts")
+    pages = parts.groupBy("chunk", "part").agg(F.min("pos").alias("at"))
+    # numbers run on from chunk to chunk by their first position: a row a chunk comes to the driver, windows stay inside one
+    before, offsets = 0, []
+    for r in sorted(pages.groupBy("chunk").agg(F.min("at").alias("at"), F.count("*").alias("n")).collect(), key=lambda r: r["at"]):
+        offsets.append((r["chunk"], before))
+        before += r["n"]
+    starts = F.broadcast(store.blocks.sparkSession.createDataFrame(offsets, "chunk long, before long"))
+    ranked = pages.withColumn("r", F.row_number().over(Window.partitionBy("chunk").orderBy("at")) - 1).join(starts, "chunk")
+    drop_staged(of)
+    return parts.join(ranked.select("chunk", "part", (F.col("before") + F.col("r")).alias("page")), ["chunk", "part"]).select("pos", "page")
 
 
 def curve_layout(store: MeshStore, capacity: int) -> DataFrame:
     return store.blocks.select("pos", F.expr(f"pos div {capacity}").alias("page"))
 
 
+def stretched_layout(store: MeshStore, capacity: int, stretch: int = 8) -> DataFrame:
+    """The curve's layout with z stretched, which keeps thin horizontal slabs together."""
+    keyed = store.blocks.select(F.col("pos").alias("own"), "elem_id", *COORDS).withColumn("key", hilbert_col(*center4(stretch)))
+    return relabel(keyed.select("own", "elem_id", "key"), "key", "elem_id").select(F.col("own").alias("pos"), F.expr(f"pos div {capacity}").alias("page"))
+
+
 def cut(edges: DataFrame, layout: DataFrame) -> DataFrame:
     """(cut, inside): weight of edges between pages and in them."""
     a, b = layout.select(F.col("pos").alias("src"), F.col("page").alias("p")), layout.select(F.col("pos").alias("dst"), F.col("page").alias("q"))

@@ -17,6 +17,14 @@ FANOUT = 120
 MBR = ["xlo", "ylo", "zlo", "xhi", "yhi", "zhi"]
 
 
+def height_of(n: int, fanout: int = FANOUT) -> int:
+    """Levels of a packed tree over n elements."""
+    levels, nodes = 1, -(-n // fanout)
+    while nodes > 1:
+        levels, nodes = levels + 1, -(-nodes // fanout)
+    return levels
+
+
 @dataclass
 class RTree:
     entries: DataFrame  # rnode (leaf), elem_id, pos, and the element's box
@@ -257,3 +265,68 @@ def replication(tree: RTree, store: MeshStore) -> DataFrame:
     counts = meets(met).groupBy("rnode").agg(F.count("*").alias("met"))
     volume = F.expr("(xhi-xlo)*(yhi-ylo)*(zhi-zlo)")
     return leaves.join(counts, "rnode", "left").select("rnode", volume.alias("volume"), "n", F.coalesce("met", F.lit(0)).alias("met"))
+
+
+# directions of bounding polyhedra beside the axes
+DIAGONALS = ((1, 1, 1), (1, 1, -1), (1, -1, 1), (-1, 1, 1))
+
+
+def _along(prefix: str, d: tuple[int, int, int]) -> str:
+    return " + ".join(f"({s})*{prefix}{c}" for s, c in zip(d, "xyz"))
+
+
+def polyhedra(tree: RTree, store: MeshStore) -> DataFrame:
+    """Leaves with their extent along four diagonals as well as their box: rnode, box, l0, h0, .. l3, h3."""
+    corners = tree.entries.select("rnode", "pos").join(store.blocks.select("pos", *COORDS), "pos")
+    cols = []
+    for i, d in enumerate(DIAGONALS):
+        at = ", ".join("(" + " + ".join(f"({s})*{c}{k}" for s, c in zip(d, "xyz")) + ")" for k in range(4))
+        cols += [F.min(F.expr(f"least({at})")).alias(f"l{i}"), F.max(F.expr(f"greatest({at})")).alias(f"h{i}")]
+    return tree.levels[0].select("rnode", *MBR).join(corners.groupBy("rnode").agg(*cols), "rnode")
+
+
+def polyhedra_visits(tree: RTree, store: MeshStore, queries: DataFrame) -> DataFrame:
+    """(qid, rnode) of the leaves whose box and whose extents along the diagonals meet the query's: never more than the boxes alone."""
+    leaves = visits(tree, queries).where("level = 0").select("qid", "rnode").join(polyhedra(tree, store), "rnode")
+    both = leaves.join(queries.select("qid", *[F.col(c).alias(f"q{c}") for c in MBR]), "qid")
+    tests = []
+    for i, d in enumerate(DIAGONALS):
+        least = " + ".join(f"({s})*q{c}{'lo' if s > 0 else 'hi'}" for s, c in zip(d, "xyz"))
+        most = " + ".join(f"({s})*q{c}{'hi' if s > 0 else 'lo'}" for s, c in zip(d, "xyz"))
+        tests.append(f"l{i} <= {most} AND h{i} >= {least}")
+    return both.where(" AND ".join(tests)).select("qid", "rnode")
+
+
+def _priority_leaves(low: np.ndarray, high: np.ndarray, fanout: int) -> np.ndarray:
+    """Leaf of each box: the extreme boxes of all six directions go first, the rest is halved by the six coordinates in turn."""
+    leaf, number = np.zeros(len(low), np.int64), 0
+    todo = [(np.arange(len(low)), 0)]
+    while todo:
+        some, axis = todo.pop()
+        for d in range(6):
+            if not len(some):
+                break
+            value = low[some, d] if d < 3 else -high[some, d - 3]
+            order = np.argsort(value, kind="stable")
+            leaf[some[order[:fanout]]] = number
+            number += 1
+            some = some[np.sort(order[fanout:])]
+        if len(some):
+            value = low[some, axis] if axis < 3 else high[some, axis - 3]
+            order = np.argsort(value, kind="stable")
+            half = len(some) // 2
+            todo += [(some[order[half:]], (axis + 1) % 6), (some[order[:half]], (axis + 1) % 6)]
+    return leaf
+
+
+def pack_priority(store: MeshStore, fanout: int = FANOUT) -> RTree:
+    """Priority R-tree leaves, a block of the store at a time, with packed levels above."""
+    boxes = mbrs(store.blocks).withColumn("block", F.expr(f"pos div {store.block}"))
+
+    def pack(key: tuple, t: pd.DataFrame) -> pd.DataFrame:
+        t = t.sort_values("pos")
+        return pd.DataFrame({"pos": t["pos"].to_numpy(), "block": int(key[0]), "leaf": _priority_leaves(t[MBR[:3]].to_numpy(np.int64), t[MBR[3:]].to_numpy(np.int64), fanout)})
+
+    leaves = stage(boxes.groupBy("block").applyInPandas(pack, "pos long, block long, leaf long"), "leaves")
+    numbered = leaves.withColumn("leaf", F.expr("block * 1048576 + leaf"))
+    return _pack(mbrs(store.blocks).join(numbered.join(_dense(numbered, "leaf"), "leaf").select("pos", "rnode"), "pos"), fanout)

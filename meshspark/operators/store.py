@@ -18,8 +18,8 @@ MOST_BLOCKS = 200_000
 
 
 def center4(stretch: int = 1) -> list:
-    """Centre times four; stretch multiplies z, for layouts that favour thin horizontal slabs."""
-    return [F.expr(f"{c}0+{c}1+{c}2+{c}3") * (stretch if c == "z" else 1) for c in "xyz"]
+    """Centre times four; with a stretch, x and y are that much coarser, for layouts that favour thin horizontal slabs."""
+    return [F.expr(f"({c}0+{c}1+{c}2+{c}3) div {1 if c == 'z' else stretch}") for c in "xyz"]
 
 
 def relabel(df: DataFrame, key: str, tie: str) -> DataFrame:

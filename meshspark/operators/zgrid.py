@@ -30,19 +30,41 @@ def replication(blocks: DataFrame, bits: int) -> DataFrame:
     return index.agg(F.count("*").alias("rows"), F.countDistinct("cell").alias("cells"), F.countDistinct("elem_id").alias("elements")).select(F.lit(bits).alias("bits"), "rows", "cells", "elements", F.round(F.col("rows") / F.col("cells"), 6).alias("per_cell"), F.round(F.col("rows") / F.col("elements"), 6).alias("growth"))
 
 
+def ordered(index: DataFrame, path: str) -> DataFrame:
+    """The index in order of its cells, written in ranges of them, so that a range of cells is a few row groups."""
+    index.repartitionByRange("cell").sortWithinPartitions("cell", "elem_id").write.parquet(path)
+    return index.sparkSession.read.schema(index.schema).parquet(path)
+
+
+def aligned(first: int, last: int) -> list[tuple[int, int]]:
+    """(level, prefix) of the fewest cubes of cells that a range of Morton cells is made of: a cube of level l is 8^l cells."""
+    out = []
+    while first <= last:
+        level = 0
+        while first % (1 << 3 * (level + 1)) == 0 and first + (1 << 3 * (level + 1)) - 1 <= last:
+            level += 1
+        out.append((level, first >> 3 * level))
+        first += 1 << 3 * level
+    return out
+
+
 def search(index: DataFrame, boxes: DataFrame, bits: int, most: int = 64) -> DataFrame:
-    """(qid, elem_id): ranges of cells that cover the box, probed in the index by cell; candidates refined, duplicates out."""
+    """(qid, elem_id): ranges of cells that cover the box, met with the index as cubes of cells; candidates refined, duplicates out.
+
+    A range is some cubes whose cells share a prefix, so ranges and cells meet in an equi-join on (level, prefix): rows of the query are as
+    many as the cubes, whatever the number of cells in them, and a row of the index comes once for every level.
+    """
     size = 65536 >> bits
 
-    def ranges(batches):
+    def cubes(batches):
         for t in batches:
             t = t.copy()
-            t["r"] = [morton_ranges(tuple(max(0, v - 1) // size for v in r[:3]), tuple(min(v // size, (1 << bits) - 1) for v in r[3:]), bits, most) for r in t[[*geom.BOX_LOW, *geom.BOX_HIGH]].to_numpy().tolist()]
+            t["r"] = [[c for r in morton_ranges(tuple(max(0, v - 1) // size for v in row[:3]), tuple(min(v // size, (1 << bits) - 1) for v in row[3:]), bits, most) for c in aligned(*r)] for row in t[[*geom.BOX_LOW, *geom.BOX_HIGH]].to_numpy().tolist()]
             t = t.explode("r").dropna(subset=["r"])
-            t["first"], t["last"] = [r[0] for r in t["r"]], [r[1] for r in t["r"]]
+            t["level"], t["prefix"] = [r[0] for r in t["r"]], [r[1] for r in t["r"]]
             yield t.drop(columns="r").astype("int64")
 
     cols = ["qid", *geom.BOX_LOW, *geom.BOX_HIGH]
-    covered = boxes.select(*cols).mapInPandas(ranges, ", ".join(f"{c} long" for c in cols) + ", first long, last long")
-    probes = covered.select(*cols, F.explode(F.sequence("first", "last")).alias("cell"))
-    return meets(index.join(probes, "cell")).select("qid", "elem_id").distinct()
+    covered = boxes.select(*cols).mapInPandas(cubes, ", ".join(f"{c} long" for c in cols) + ", level long, prefix long")
+    levels = index.withColumn("level", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(bits).cast("long")))).withColumn("prefix", F.expr("shiftright(cell, CAST(3*level AS INT))"))
+    return meets(levels.join(covered, ["level", "prefix"])).select("qid", "elem_id").distinct()

@@ -299,11 +299,11 @@ def _features(spark, sf_dir, name):
 for _f in ("slabs", "boundaries", "partitions"):
     @query(f"w_{_f}")
     def _layouts(spark, sf_dir, name=_f):
-        """Pages of every feature by layout: along the curve, by the plain graph, by the weighted graph; and of plain 10 % boxes."""
+        """Pages of every feature by layout: along the curve, plain and stretched, by the plain graph, by the weighted graph; and of plain 10 % boxes."""
         s, feats = _features(spark, sf_dir, name)
         feats = stage(feats, "features")
         edges = stage(cluster.dual(s), "dual")
-        layouts = {"curve": cluster.curve_layout(s, 80), "graph": cluster.partition(s, edges, 80), "weighted": cluster.partition(s, cluster.weight(edges, feats), 80)}
+        layouts = {"curve": cluster.curve_layout(s, 80), "stretched": cluster.stretched_layout(s, 80), "graph": cluster.partition(s, edges, 80), "weighted": cluster.partition(s, cluster.weight(edges, feats), 80)}
         boxes = stage(search.range_query(s, derive.boxes(spark, sf_dir, EXTENT_SIDES[10])).join(s.blocks.select("elem_id", "pos"), "elem_id").select(F.col("qid").alias("fid"), "pos"), "boxes")
         out = None
         for layout, pages_of in layouts.items():
@@ -316,9 +316,9 @@ for _f in ("slabs", "boundaries", "partitions"):
 # workloads and measures
 
 @query("w_hit_rate")
-def w_hit_rate(spark, sf_dir):
+def w_hit_rate(spark, sf_dir, meshes=DENSE):
     out = None
-    for m in DENSE:
+    for m in meshes:
         s = stored(spark, sf_dir, m)
         sets = {"point": (derive.all_points(spark, sf_dir), "point")} | {f"box{p}": (derive.all_boxes(spark, sf_dir, v), "range") for p, v in VOLUME_SIDES.items()}
         for size, (q, kind) in sets.items():
@@ -352,9 +352,9 @@ def w_fragmentation(spark, sf_dir):
     return spark.createDataFrame(rows, "mesh string, capacity int, bits double, free double")
 
 
-def _versus(spark, sf_dir, kind, sets):
+def _versus(spark, sf_dir, kind, sets, meshes=DENSE):
     out = None
-    for m in DENSE:
+    for m in meshes:
         s = stored(spark, sf_dir, m)
         tree = rtree.pack_hilbert(s)
         for size, q in sets(spark, sf_dir).items():
