@@ -48,7 +48,7 @@ def chunks(store: MeshStore, edges: DataFrame, first: str = "curve") -> DataFram
         part = multilevel.parts(vertices, t["src"].to_numpy(), t["dst"].to_numpy(), t["w"].to_numpy(), most)
         return pd.DataFrame({"vertex": np.arange(vertices), "chunk": part})
 
-    made = stage(between.groupBy(F.lit(0)).applyInPandas(split, "vertex long, chunk long"), "chunks")
+    made = stage(between.withColumn("all", F.lit(0)).groupBy("all").applyInPandas(split, "vertex long, chunk long"), "chunks")
     return every.join(F.broadcast(made), F.expr(f"pos div {run}") == F.col("vertex")).select("pos", "chunk")
 
 
