@@ -154,29 +154,39 @@ class _Grown:
     def _split(self, node) -> tuple[dict, dict]:
         low, high, n = node["low"], node["high"], len(node["kids"])
         if self.star:
+            # the axis with the least margins over all cuts of both its orders, then its cut of least overlap and volume
             best = None
+            cut = np.arange(self.least, n - self.least + 1)
             for axis in range(3):
+                margin, cuts = 0.0, []
                 for order in (np.lexsort((high[:, axis], low[:, axis])), np.lexsort((low[:, axis], high[:, axis]))):
                     fl, fh = np.minimum.accumulate(low[order]), np.maximum.accumulate(high[order])
                     bl, bh = np.minimum.accumulate(low[order][::-1])[::-1], np.maximum.accumulate(high[order][::-1])[::-1]
-                    cut = np.arange(self.least, n - self.least + 1)
-                    margin = float(((fh - fl)[cut - 1].sum() + (bh - bl)[cut].sum()))
+                    margin += float(((fh - fl)[cut - 1].sum() + (bh - bl)[cut].sum()))
                     lap = np.clip(np.minimum(fh[cut - 1], bh[cut]) - np.maximum(fl[cut - 1], bl[cut]), 0, None).astype(float).prod(1)
                     area = _volume(fl[cut - 1], fh[cut - 1]) + _volume(bl[cut], bh[cut])
                     k = int(np.lexsort((area, lap))[0])
-                    if best is None or margin < best[0]:
-                        best = (margin, order, int(cut[k]))
-            _, order, k = best
+                    cuts.append((float(lap[k]), float(area[k]), order, int(cut[k])))
+                if best is None or margin < best[0]:
+                    best = (margin, min(cuts, key=lambda c: c[:2]))
+            _, _, order, k = best[1]
             return self._part(node, order[:k].tolist()), self._part(node, order[k:].tolist())
         waste = _volume(np.minimum(low[:, None], low), np.maximum(high[:, None], high)) - _volume(low, high)[:, None] - _volume(low, high)[None]
         a, b = np.unravel_index(int(np.argmax(waste)), waste.shape)
         groups, boxes = ([int(a)], [int(b)]), [[low[a], high[a]], [low[b], high[b]]]
-        for k in sorted(set(range(n)) - {int(a), int(b)}, key=lambda k: -abs(waste[k, a] - waste[k, b])):
-            room = [self.most + 1 - self.least - len(g) for g in groups]
-            cost = [float(_volume(np.minimum(x[0], low[k]), np.maximum(x[1], high[k])) - _volume(*x)) for x in boxes]
-            g = 0 if room[1] <= 0 else 1 if room[0] <= 0 else int(cost[1] < cost[0])
+        rest = np.array(sorted(set(range(n)) - {int(a), int(b)}), int)
+        while len(rest):
+            short = [self.least - len(g) for g in groups]
+            if len(rest) in short:  # the rest is all that the smaller group needs
+                groups[short.index(len(rest))].extend(rest.tolist())
+                break
+            cost = np.stack([_volume(np.minimum(x[0], low[rest]), np.maximum(x[1], high[rest])) - _volume(*x) for x in boxes])
+            at = int(np.argmax(np.abs(cost[0] - cost[1])))  # the one that one of the groups wants most
+            g = int(np.lexsort(([len(x) for x in groups], [float(_volume(*x)) for x in boxes], cost[:, at]))[0])
+            k = int(rest[at])
             groups[g].append(k)
             boxes[g] = [np.minimum(boxes[g][0], low[k]), np.maximum(boxes[g][1], high[k])]
+            rest = np.delete(rest, at)
         return self._part(node, groups[0]), self._part(node, groups[1])
 
     def leaves(self) -> list[list[int]]:
