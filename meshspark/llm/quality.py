@@ -136,6 +136,11 @@ def held_out(id_col: str):
     return F.coalesce(F.crc32(F.col(id_col).cast("string")) % 5 == 0, F.lit(False))
 
 
+def sample_bound(total: int, sample_docs: int) -> int:
+    """The 63-bit hash below which about sample_docs of total documents are."""
+    return sample_docs * (1 << 63) // total
+
+
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", sample_docs: int = SAMPLE_DOCS) -> Model:
     """Fit on a sample of about sample_docs documents of the training folds, drawn by a hash of the id.
 
@@ -146,7 +151,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     total = docs.count()
     keep = ~held_out("k") & F.col("k").isNotNull()
     if total > sample_docs:
-        keep &= F.shiftrightunsigned(F.xxhash64("k"), 1) < F.lit(sample_docs * (1 << 63) // total)
+        keep &= F.shiftrightunsigned(F.xxhash64("k"), 1) < F.lit(sample_bound(total, sample_docs))
     sample = docs.select(F.col(id_col).alias("k"), F.col(text_col).alias("t")).where(keep)
     good = labels.select(F.col(id_col).alias("k"), F.col(label_col).alias("y")).where("y = 1").where(keep).select("k").distinct().withColumn("good", F.lit(True))
     kind = docs.schema[id_col].dataType.simpleString()

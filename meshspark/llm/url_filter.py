@@ -41,8 +41,8 @@ def digest(host: Column, path: Column) -> Column:
 def filter_urls(urls: DataFrame, rules: DataFrame, id_col: str = "page_id", url_col: str = "url", default: str = DEFAULT_VERDICT) -> DataFrame:
     """One row per input row: id, host, path, rule (host followed by path, or null), verdict.
 
-    rules: action, host, path. A rule fits its host and all subdomains where the path starts with the rule's path; the longest
-    host wins, then the longest path, then block before allow. Null URLs and those without :// have
+    rules: action, host, path. A rule fits its host and all subdomains where the path starts with the rule's path; the rule with
+    the most characters of host and path together wins, then the one with the longer host, then block before allow. Null URLs and those without :// have
     empty host and path, fit no rule and get the default. Rules with null parts are ignored, rows that repeat stay, and
     other columns of either table are not looked at. The number of expressions per URL is its labels times the distinct
     path lengths of the rules; rules go to the expressions by broadcast only if Spark knows them to be small.
@@ -59,7 +59,7 @@ def filter_urls(urls: DataFrame, rules: DataFrame, id_col: str = "page_id", url_
     distinct = base.select("host", "path").distinct()
     spread = distinct.where("host <> ''").select("host", "path", F.explode(expressions(F.col("host"), F.col("path"), lengths)).alias("e")).withColumn("digest", digest(F.col("e.suffix"), F.col("e.prefix"))).withColumn("key", F.substring("digest", 1, 2 * PREFIX_BYTES))
     hits = spread.join(keyed, "key").where("digest = r_digest AND e.suffix = r_host AND e.prefix = r_path")
-    best = hits.groupBy("host", "path").agg(F.max(F.struct(F.char_length("r_host").alias("h"), F.char_length("r_path").alias("p"), F.when(F.col("action") == "block", 1).otherwise(0).alias("b"), "r_host", "r_path", "action")).alias("w"))
+    best = hits.groupBy("host", "path").agg(F.max(F.struct((F.char_length("r_host") + F.char_length("r_path")).alias("n"), F.char_length("r_host").alias("h"), F.when(F.col("action") == "block", 1).otherwise(0).alias("b"), "r_host", "r_path", "action")).alias("w"))
     best = best.select(F.col("host").alias("__h"), F.col("path").alias("__p"), F.concat("w.r_host", "w.r_path").alias("rule"), F.col("w.action").alias("action"))
     return base.join(best, (F.col("host") == F.col("__h")) & (F.col("path") == F.col("__p")), "left").select(F.col("__id").alias(id_col), "host", "path", "rule", F.coalesce("action", F.lit(default)).alias("verdict"))
 

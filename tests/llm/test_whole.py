@@ -5,7 +5,7 @@ from collections import Counter
 
 from pyspark.sql import functions as F
 
-from meshspark.llm import decontaminate, html_text, jaccard_join, packing, secret_scan
+from meshspark.llm import decontaminate, html_text, jaccard_join, packing, quality, secret_scan, url_filter
 
 LONG = ("long text " * 30).strip()
 
@@ -124,3 +124,52 @@ def test_scans_take_time_in_proportion_to_the_text():
         began = time.process_time()
         html_text.main_text(piece * (300_000 // len(piece)) + "'" + "</b>" * 20_000)
         assert time.process_time() - began < 20, piece
+
+
+def test_the_longest_rule_is_the_one_of_most_characters(spark):
+    pages = spark.createDataFrame([(1, "http://www.example.com/aaaaaaaaaaaa"), (2, "http://www.example.com/ab"), (3, "http://b.org/")], "page_id long, url string")
+    rules = spark.createDataFrame([("block", "com", "/aaaaaaaaaaaa"), ("allow", "example.com", "/a"), ("allow", "b.org", "/"), ("block", "b.org", "/")], "action string, host string, path string")
+    got = {r["page_id"]: (r["rule"], r["verdict"]) for r in url_filter.filter_urls(pages, rules).collect()}
+    assert got == {1: ("com/aaaaaaaaaaaa", "block"), 2: ("example.com/a", "allow"), 3: ("b.org/", "block")}
+
+
+def test_one_row_of_a_repeated_id_stays_by_its_columns(spark):
+    rows = [(1, "b text here", "x"), (1, "a text here", "y"), (2, "some other words", "z"), (None, "a text here", "n")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    for part in (docs, docs.orderBy("source", ascending=False)):
+        assert sorted(map(str, (tuple(r) for r in jaccard_join.keep_one(part).collect()))) == sorted(map(str, [rows[1], rows[2], rows[3]]))
+
+
+def test_the_sample_has_its_size_however_many_documents_there_are(spark):
+    docs = spark.range(30_000).selectExpr("id AS doc_id", "concat('words of ', id) AS text")
+    share = quality.SAMPLE_DOCS
+    labels = docs.selectExpr("doc_id", "1 AS quality")
+    model = quality.train(docs, labels, sample_docs=500)
+    assert model.cuts.shape[1] and share > 500
+    huge = quality.sample_bound(10**11, 40_000)
+    assert 0 < huge < 1 << 63 and abs(huge / (1 << 63) * 10**11 - 40_000) < 1
+
+
+def test_spare_keys_are_never_needed():
+    """Linked sets share a key that neither leaves out, whatever the order of keys."""
+    import numpy as np
+
+    rnd = np.random.default_rng(4)
+    layout = jaccard_join.bands(80)
+    for n in (5, 40, 300, 1500):
+        for _ in range(40):
+            a = np.unique(rnd.integers(0, 1 << 62, n).astype(np.uint64))
+            k = int(len(a) * rnd.uniform(0, 0.11))
+            b = np.unique(np.concatenate([a[k:], rnd.integers(0, 1 << 62, k).astype(np.uint64)]))
+            if 100 * len(np.intersect1d(a, b)) < 80 * len(np.union1d(a, b)):
+                continue
+            keys = [jaccard_join.keys_of(s, layout, 80) for s in (a, b)]
+            order = {x: rnd.random() for x in np.concatenate(keys).tolist()}
+            left = []
+            for s, own in zip((a, b), keys):
+                spare, kept = jaccard_join.spares(s, layout, 80), set()
+                for bit in (0, 1):
+                    mine = sorted((x for x in own.tolist() if x & 1 == bit), key=order.get)
+                    kept |= set(mine[: len(mine) - spare[bit]])
+                left.append(kept)
+            assert left[0] & left[1]
