@@ -52,7 +52,7 @@ def chunks(store: MeshStore, edges: DataFrame, first: str = "curve") -> DataFram
     return every.join(F.broadcast(made), F.expr(f"pos div {run}") == F.col("vertex")).select("pos", "chunk")
 
 
-def partition(store: MeshStore, edges: DataFrame, capacity: int, first: str = "curve") -> DataFrame:
+def partition(store: MeshStore, edges: DataFrame, capacity: int, first: str = "curve", fill: float = multilevel.FILL) -> DataFrame:
     """(pos, page): every first-level part is partitioned by itself, so a kernel holds one; pages are in order of their least position."""
     of = stage(chunks(store, edges, first), "of")
     a, b = of.select(F.col("pos").alias("src"), "chunk"), of.select(F.col("pos").alias("dst"), F.col("chunk").alias("other"))
@@ -60,7 +60,7 @@ def partition(store: MeshStore, edges: DataFrame, capacity: int, first: str = "c
 
     def run(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         pos = np.sort(left["pos"].to_numpy())
-        part = multilevel.parts(len(pos), np.searchsorted(pos, right["src"].to_numpy()), np.searchsorted(pos, right["dst"].to_numpy()), right["w"].to_numpy(), capacity)
+        part = multilevel.parts(len(pos), np.searchsorted(pos, right["src"].to_numpy()), np.searchsorted(pos, right["dst"].to_numpy()), right["w"].to_numpy(), capacity, fill)
         return pd.DataFrame({"pos": pos, "chunk": int(key[0]), "part": part})
 
     parts = stage(of.groupBy("chunk").cogroup(inside.groupBy("other")).applyInPandas(run, "pos long, chunk long, part long"), "parts")

@@ -188,8 +188,8 @@ def bisect(g: Graph, room: tuple[int, int]) -> np.ndarray:
     return side
 
 
-def parts(n: int, src: np.ndarray, dst: np.ndarray, w: np.ndarray, capacity: int) -> np.ndarray:
-    """Part of each vertex, at most `capacity` in a part; parts are filled to FILL or more on average."""
+def parts(n: int, src: np.ndarray, dst: np.ndarray, w: np.ndarray, capacity: int, fill: float = FILL) -> np.ndarray:
+    """Part of each vertex, at most `capacity` in a part; parts are filled to `fill` or more on average."""
     out = np.zeros(n, np.int64)
     if not n:
         return out
@@ -201,7 +201,7 @@ def parts(n: int, src: np.ndarray, dst: np.ndarray, w: np.ndarray, capacity: int
             out[ids] = number
             number += 1
             continue
-        k = max(k, int(len(ids) / (capacity * FILL)))
+        k = max(k, int(len(ids) / (capacity * fill)))
         left = k // 2
         # each side may fill its pages: what is free is shared
         side = bisect(g, (left * capacity, (k - left) * capacity))

@@ -293,10 +293,13 @@ def _features(spark, sf_dir, name):
         s = stored(spark, sf_dir, "m_small")
         return s, _boundaries(s.blocks, s.nodes)
     s = stored(spark, sf_dir, "m_ground")
+    if name == "mesh_parts":
+        # as for a simulation on 128 nodes: parts of equal size with few faces between them
+        return s, cluster.partition(s, cluster.dual(s), -(-s.count // 128), fill=1.0).withColumnRenamed("page", "fid")
     return s, cluster.bisect_parts(s)
 
 
-for _f in ("slabs", "boundaries", "partitions"):
+for _f in ("slabs", "boundaries", "partitions", "mesh_parts"):
     @query(f"w_{_f}")
     def _layouts(spark, sf_dir, name=_f):
         """Pages of every feature by layout: along the curve, plain and stretched, by the plain graph, by the weighted graph; and of plain 10 % boxes."""

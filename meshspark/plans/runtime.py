@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share, as spark.checkpoint.dir names it.
 
-    Only where the setting is absent (tests, notebooks) is a local folder set up.
+    Only where the setting is absent and the session is local (tests, notebooks) is a folder of this machine set up.
     """
     sc = spark.sparkContext
     named = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir")
@@ -22,6 +22,8 @@ def shared_dir(spark: SparkSession) -> str:
             sc.setCheckpointDir(named)
         return named.rstrip("/")
     if current is None:
+        if not sc.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and the executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="meshspark-"))
         current = sc.getCheckpointDir()
     return current.rstrip("/")
