@@ -176,3 +176,98 @@ def test_leaks_equal_a_search_for_passages(spark, documents):
     want = {i for i, t in zip(documents["doc_id"], documents["text"]) if any(x[len(x) // 4 : 3 * len(x) // 4] in flat(t) for x in items)}
     docs = common.table(spark, "/root/testdata/sf0.01", "documents")
     assert {r["doc"] for r in decontaminate.leaks(docs, bench).collect()} == want
+
+
+def _links(x, threshold=0.9):
+    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+    return (unit @ unit.T >= threshold) & ~np.eye(len(x), dtype=bool)
+
+
+def test_near_vectors_query_equals_brute_force(spark):
+    """Through graphs: the table is one shard, larger than what a first beam scans."""
+    vectors = spark.read.parquet("/root/testdata/sf0.01/embeddings.parquet").toPandas().sort_values("vec_id")
+    fine = [v is not None and np.isfinite(np.array(v, float)).all() and np.any(np.array(v, float)) for v in vectors["embedding"]]
+    some = vectors[fine]
+    assert len(some) > 4 * near_vectors.BEAM
+    linked = _links(np.stack(some["embedding"]).astype(float))
+    ids = some["vec_id"].tolist()
+    root = {i: i for i in ids}
+    for a, b in zip(*np.nonzero(linked)):
+        x, y = ids[a], ids[b]
+        while root[x] != x:
+            x = root[x]
+        while root[y] != y:
+            y = root[y]
+        root[max(x, y)] = min(x, y)
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    got = {r["vec_id"]: r for r in near_vectors.op1_near_vectors(spark, "/root/testdata/sf0.01").collect()}
+    assert len(got) == len(vectors)
+    assert {i: got[i]["n_links"] for i in ids} == dict(zip(ids, linked.sum(axis=1).tolist()))
+    assert {i: got[i]["component_id"] for i in ids} == {i: find(i) for i in ids}
+
+
+def _library_ids(texts, end):
+    tok = tokens.encoder().tokenizer
+    return [[*e.ids, end] for e in tok.encode_batch([t or "" for t in texts], add_special_tokens=False)]
+
+
+def test_token_file_query_equals_the_library(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet").toPandas().sort_values("doc_id")
+    ids = _library_ids(docs["text"], 2)
+    got = {r["doc_id"]: r for r in token_file.op5_token_file(spark, SF).collect()}
+    start = 0
+    for i, x in zip(docs["doc_id"], ids):
+        assert (got[i]["start"], got[i]["n_tokens"], got[i]["ids_crc32"]) == (start, len(x), zlib.crc32(np.array(x, "<u4").tobytes()))
+        start += len(x)
+
+
+def test_packing_query_equals_the_library(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet").toPandas()
+    ids = dict(zip(docs["doc_id"], _library_ids(docs["text"], 0)))
+    rows = packing.op8_packing(spark, SF).collect()
+    pieces, bins = {}, {}
+    for r in rows:
+        part = np.array(ids[r["doc_id"]][r["start"] : r["start"] + r["length"]], "<u4")
+        assert len(part) == r["length"] and zlib.crc32(part.tobytes()) == r["ids_crc32"]
+        pieces.setdefault(r["doc_id"], []).append((r["piece"], r["start"], r["length"]))
+        bins.setdefault(r["sequence_id"], []).append((r["offset"], r["length"]))
+    for i, x in ids.items():
+        assert sorted(pieces[i]) == [(k, s, n) for k, (s, n) in enumerate(packing.pieces_of(len(x), packing.CAPACITY))]
+    for places in bins.values():
+        assert [a for a, _ in sorted(places)] == np.cumsum([0] + [n for _, n in sorted(places)])[:-1].tolist() and sum(n for _, n in places) <= packing.CAPACITY
+    assert len(bins) == packing.make_plan(Counter(r["length"] for r in rows))[1]["bins"]
+
+
+def _fewest(sizes, capacity):
+    """The least number of bins, by trying all."""
+    best = [len(sizes)]
+
+    def place(i, bins):
+        if len(bins) >= best[0]:
+            return
+        if i == len(sizes):
+            best[0] = len(bins)
+            return
+        for k in range(len(bins)):
+            if bins[k] + sizes[i] <= capacity and bins[k] not in bins[:k]:
+                bins[k] += sizes[i]
+                place(i + 1, bins)
+                bins[k] -= sizes[i]
+        place(i + 1, [*bins, sizes[i]])
+
+    sizes = sorted(sizes, reverse=True)
+    place(0, [])
+    return best[0]
+
+
+def test_packing_is_optimal_on_small_instances():
+    rnd = random.Random(9)
+    cases = [[16, 18, 19, 26, 27, 31, 34, 39, 40, 48, 50, 52]] + [[rnd.randint(10, 70) for _ in range(rnd.randint(6, 11))] for _ in range(150)]
+    for sizes in cases:
+        plan, facts = packing.make_plan(Counter(sizes), 100)
+        assert facts["optimal"] and facts["bins"] == _fewest(sizes, 100), sizes
