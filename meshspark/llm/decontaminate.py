@@ -329,7 +329,10 @@ def leaks(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", text_col: s
 
 
 def drop_leaked(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs that hold no item of the benchmark, with all their columns; rows without an id stay."""
+    """The rows of docs that hold no item of the benchmark, with all their columns; rows without an id stay.
+
+    Rows that repeat an id stay or go together, a null or empty text stays; without documents or items there is nothing to drop.
+    """
     found = leaks(docs, bench, id_col, text_col).select(F.col("doc").alias("__leaked")).distinct()
     return docs.join(found, docs[id_col] == F.col("__leaked"), "left_anti")
 

@@ -130,7 +130,11 @@ def held_out(id_col: str):
 
 
 def identify(docs: DataFrame, profiles: Profiles, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per input row: id, lang_pred, score. Texts that are null or have no letter are `und` with score 0."""
+    """One row per input row: id, lang_pred, score. Texts that are null or have no letter are `und` with score 0.
+
+    Of languages that are equally near the first in order of their names is taken. Rows that repeat an id and null ids are predicted each for itself;
+    an empty table gives no rows, and without profiles every text is `und`.
+    """
 
     def rows(keys: list, texts: list) -> dict:
         langs, scores = profiles.predict(texts)
