@@ -1,4 +1,8 @@
-"""The corpus pipeline: each stage takes the documents that the one before kept, whole, and its decisions take effect."""
+"""The corpus pipeline: each stage takes the documents that the one before kept, whole, and its decisions take effect.
+
+Every stage takes nulls in any column, empty and very long texts, repeated rows and an empty table, and keeps extra columns; what it does with them is
+stated at the operator that it calls. But for the last one, stages return the columns of the documents that they were given.
+"""
 
 from __future__ import annotations
 
@@ -12,27 +16,27 @@ from meshspark.plans.runtime import stage
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the classifier rejects go."""
+    """Documents that the classifier rejects go, by their text alone; without labels or documents to learn from none is rejected."""
     return quality.keep_good(docs, quality.train(docs, table(spark, sf_dir, "labels")))
 
 
 def ngram_jaccard_join(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies stays, the one with the least id; five words and 0.8."""
+    """One document of each group of near copies stays, the one with the least id; five words and 0.8. Texts without words all stay."""
     return jaccard_join.keep_one(docs, words=5, percent=80)
 
 
 def benchmark_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold a benchmark item go."""
+    """Documents that hold a benchmark item go, whole or with other values in its slots; those without a text or an id stay."""
     return decontaminate.drop_leaked(docs, table(spark, sf_dir, "benchmark"))
 
 
 def secret_scans(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Secrets are replaced by marks, and n_chars follows; every document stays."""
+    """Secrets are replaced by marks, and n_chars follows; every row stays, a null text as it is."""
     return secret_scan.redact_documents(docs)
 
 
 def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The place of every piece of every document in a sequence."""
+    """The place of every piece of every document in a sequence; a null or empty text is its end id."""
     return packing.pack(docs)
 
 
