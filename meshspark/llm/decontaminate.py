@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from meshspark.llm.common import cuts_of, table
 from meshspark.llm.jaccard_join import mix
-from meshspark.llm.memory import Batch, ByteMemory, grown
+from meshspark.llm.memory import Batch, ByteMemory, give_back, grown, keep_only, kept
 from meshspark.llm.tokens import odd_space
 
 WINDOW = 8
@@ -76,7 +76,8 @@ class Words:
         self._store(token, marks)
 
 
-_words: list[Words] = []
+#: Name under which a process keeps its words.
+KEEPS = "words"
 _BLANK = np.zeros(256, bool)
 _BLANK[[9, 10, 11, 12, 13, 28, 29, 30, 31, 32]] = True
 
@@ -85,9 +86,7 @@ class Canonical:
     """The tokens of texts in a row, slots and literals, punctuation left out; owner is the text of each."""
 
     def __init__(self, texts: list[str]):
-        if not _words:
-            _words.append(Words())
-        known = _words[0]
+        known = kept(KEEPS, Words)
         self.batch = b = Batch(texts)
         blank = _BLANK[b.raw]
         other = np.unique(b.text_at(np.flatnonzero(odd_space(b) & ~blank)))
@@ -201,11 +200,13 @@ def _explode(df: DataFrame, id_col: str, text_col: str, screen: Screen | None) -
     kind = df.schema[id_col].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keep_only(KEEPS)
         for batch in batches:
             for part in cuts_of(batch, 1):
                 found, n = windows(part.column(1).to_pylist(), screen)
                 text = [w[0] for w in found]
                 yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(text, pa.int64())), pa.array([w[1] for w in found], pa.int64()), pa.array([w[2] for w in found], pa.list_(pa.int32())), pa.array([w[3] for w in found], pa.list_(pa.string())), pa.array([n[t] for t in text], pa.int64())], names=["k", "h", "ends", "slots", "n"])
+            give_back()
 
     return df.select(F.col(id_col).alias("k"), F.col(text_col).cast("string").alias("t")).where("t IS NOT NULL").mapInArrow(run, f"k {kind}, h long, ends array<int>, slots array<string>, n long")
 

@@ -21,6 +21,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from meshspark.llm.common import connected_components, cuts_of, kernel, table
+from meshspark.llm.memory import give_back, keep_only
 from meshspark.plans.runtime import drop_staged, release, stage
 
 WORDS, PERCENT = 4, 85
@@ -127,6 +128,7 @@ def _sets(docs: DataFrame, ids: str, text: str, screen: np.ndarray, words: int,
     kind = docs.schema[ids].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keep_only()
         for batch in batches:
             bit = batch.column(2).to_numpy(zero_copy_only=False)
             batch = batch.filter(pa.array(((screen[bit >> 3] >> (bit & 7)) & 1).astype(bool)))
@@ -134,6 +136,7 @@ def _sets(docs: DataFrame, ids: str, text: str, screen: np.ndarray, words: int,
                 sets = [shingles(t, words) for t in part.column(1).to_pylist()]
                 bits = np.array([parity_bits(s) for s in sets], np.int64).reshape(len(sets), len(SKETCH))
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([spares(s, layout, percent) if len(s) else [0, 0] for s in sets], pa.list_(pa.int32())), *[pa.array(x) for x in bits.T.copy()], pa.array([parity_bits(s, SCREEN_BITS) for s in sets], pa.list_(pa.int64())), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], names=["id", "n", "spare", *SKETCH, "screen", "s"])
+            give_back()
 
     return docs.where(F.col(ids).isNotNull()).select(F.col(ids).alias("id"), F.col(text).cast("string").alias("t"), F.pmod(F.xxhash64(ids), F.lit(BITMAP_BITS)).alias("bit")).mapInArrow(run, f"id {kind}, n long, spare array<int>, {', '.join(f'{x} long' for x in SKETCH)}, screen array<long>, s array<long>")
 

@@ -16,11 +16,12 @@ from collections.abc import Iterator
 from itertools import accumulate
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from meshspark.llm.common import kernel, table
-from meshspark.llm.tokens import encode
+from meshspark.llm.tokens import KEEPS, encode
 from meshspark.plans.runtime import stage
 
 CAPACITY, END_ID = 2048, 0
@@ -264,7 +265,7 @@ def cut(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", capacit
                     out[c].append(v)
         return out
 
-    return kernel(docs, rows, f"k {docs.schema[id_col].dataType.simpleString()}, piece int, start long, length long, ids_crc32 long", id_col, text_col)
+    return kernel(docs, rows, f"k {docs.schema[id_col].dataType.simpleString()}, piece int, start long, length long, ids_crc32 long", id_col, text_col, KEEPS)
 
 
 def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, end_id: int = END_ID, path: str | None = None) -> DataFrame:
@@ -286,7 +287,8 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", capaci
     local = F.row_number().over(Window.partitionBy("length", "bucket").orderBy("k", "piece", "ids_crc32")) - 1
     ranked = salted.withColumn("local", local).join(before, ["length", "bucket"]).withColumn("rank", F.col("local") + F.col("before"))
     # a run of places is found by the last run that starts at or before the rank, in arrays by length
-    places = spark.createDataFrame(runs or [(1, 0, 0, 0, 1, 0)], "length long, first long, ranks long, seq long, each long, at long")
+    # as an Arrow table they reach the executors without Python workers there, which would stay beside those of the kernels
+    places = spark.createDataFrame(pa.table(dict(zip(("length", "first", "ranks", "seq", "each", "at"), map(pa.array, zip(*runs or [(1, 0, 0, 0, 1, 0)]))))))
     # runs are few for a length but for the common ones: these are cut in blocks of ranks, so that no array is long
     block = max(1, sum(counts.values()) // 50_000)
     spread = places.select("length", "first", "ranks", "seq", "each", "at", F.explode(F.sequence(F.expr(f"first div {block}"), F.expr(f"(first + greatest(ranks, 1) - 1) div {block}"))).alias("blk"))

@@ -192,12 +192,15 @@ def keep_good(docs: DataFrame, model: Model, text_col: str = "text", keep_from:
         import pyarrow as pa
 
         from meshspark.llm.common import cuts_of
+        from meshspark.llm.memory import give_back, keep_only
 
+        keep_only()
         for batch in batches:
             at = batch.schema.get_field_index(text_col)
             for part in cuts_of(batch, at):
                 s = model.score(np.array([features(t) for t in part.column(at).to_pylist()], dtype=float))
                 yield part.filter(pa.array(s >= keep_from))
+            give_back()
 
     return docs.mapInArrow(run, docs.schema)
 

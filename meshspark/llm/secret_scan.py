@@ -404,16 +404,22 @@ def redact_documents(docs: DataFrame, text_col: str = "text", size_col: str = "n
     def run(batches):
         import pyarrow as pa
 
+        from meshspark.llm.common import cuts_of
+        from meshspark.llm.memory import give_back, keep_only
+
+        keep_only()
         for batch in batches:
             at = batch.schema.get_field_index(text_col)
-            old = batch.column(at).to_pylist()
-            texts = [None if t is None else redact(t) for t in old]
-            batch = batch.set_column(at, batch.schema.field(at), pa.array(texts, type=batch.schema.field(at).type))
             n = batch.schema.get_field_index(size_col)
-            if n >= 0:
-                sizes = [len(t) if t != o else s for t, o, s in zip(texts, old, batch.column(n).to_pylist())]
-                batch = batch.set_column(n, batch.schema.field(n), pa.array(sizes, type=batch.schema.field(n).type))
-            yield batch
+            for part in cuts_of(batch, at):
+                old = part.column(at).to_pylist()
+                texts = [None if t is None else redact(t) for t in old]
+                part = part.set_column(at, part.schema.field(at), pa.array(texts, type=part.schema.field(at).type))
+                if n >= 0:
+                    sizes = [len(t) if t != o else s for t, o, s in zip(texts, old, part.column(n).to_pylist())]
+                    part = part.set_column(n, part.schema.field(n), pa.array(sizes, type=part.schema.field(n).type))
+                yield part
+            give_back()
 
     return docs.mapInArrow(run, want)
 

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from meshspark.llm.common import kernel, table
-from meshspark.llm.tokens import encode
+from meshspark.llm.tokens import KEEPS, encode
 from meshspark.plans.runtime import drop_staged, shared_dir
 
 END_ID = 2
@@ -135,7 +135,7 @@ def write_tokens(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: s
         return {"k": keys, "n": [len(x) for x in ids], "ids": [x.astype("<u2").tobytes() if not len(x) or x.max() < 65_536 else b"\1" + x.astype("<u4").tobytes() for x in ids]}
 
     held = f"{shared_dir(spark)}/ids-{uuid.uuid4().hex}"
-    kernel(docs, rows, f"k {kind}, n long, ids binary", id_col, text_col).write.option("compression", "zstd").parquet(held)
+    kernel(docs, rows, f"k {kind}, n long, ids binary", id_col, text_col, KEEPS).write.option("compression", "zstd").parquet(held)
     ids = spark.read.schema(f"k {kind}, n long, ids binary").parquet(held)
     ids._staged_path = held
 

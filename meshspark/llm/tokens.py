@@ -14,12 +14,13 @@ from itertools import chain
 
 import numpy as np
 
-from meshspark.llm.memory import Batch, ByteMemory, grown
+from meshspark.llm.memory import Batch, ByteMemory, grown, kept
 
 VOCABULARY = "byte_bpe_50k.json"
 #: Parts and ids that a process remembers, about: some 60 MB in all.
 MEMORY, ID_MEMORY = 400_000, 3_000_000
-_loaded: dict[str, PartEncoder] = {}
+#: Name under which a process keeps its encoders.
+KEEPS = "token ids"
 
 
 def _byte_names() -> dict[int, str]:
@@ -132,9 +133,10 @@ class PartEncoder:
 
 def encoder(path: str | None = None) -> PartEncoder:
     path = path or default_path()
-    if path not in _loaded:
-        _loaded[path] = PartEncoder(path)
-    return _loaded[path]
+    loaded = kept(KEEPS, dict)
+    if path not in loaded:
+        loaded[path] = PartEncoder(path)
+    return loaded[path]
 
 
 def default_path() -> str:
